@@ -7,13 +7,20 @@ from collections.abc import Callable
 from graph_rules import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from . import decontaminate, line_dedup, near_dedup, packing, quality_rules, sharding
+from . import decontaminate, language_id, licenses, line_dedup, near_dedup, packing, pii, quality_rules, quality_score, sharding
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def op1_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    labels = _table(spark, sf_dir, "labels").where(~language_id.held_out())
+    scored = quality_score.score_quality(_table(spark, sf_dir, "documents"), labels)
+    return scored.select("doc_id", language_id.held_out().alias("held_out"), "score",
+                         (F.col("score") >= quality_score.THRESHOLD).cast("int").alias("predicted"))
+
+
 def op2_pack(spark: SparkSession, sf_dir: str) -> DataFrame:
     packed = packing.pack_documents(_table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"))
     return packed.select("doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset")
@@ -44,6 +51,24 @@ def op7_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_dedup.near_duplicates(_table(spark, sf_dir, "documents"))
 
 
+def op8_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = _table(spark, sf_dir, "documents")
+    model = language_id.train(docs.where(~language_id.held_out()))
+    return language_id.identify(docs, model).select("doc_id", language_id.held_out().alias("held_out"), "lang_pred", "score")
+
+
+def op9_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = pii.extract(_table(spark, sf_dir, "documents"))
+    return found.select("doc_id", *[pii.count_of(F.col("base"), k).alias(f"n_{k}") for k in pii.KINDS],
+                        F.sha2(pii.written(F.col("base")), 256).alias("base_sha256"),
+                        pii.written(F.array_sort(F.array_union("base", "added"))).alias("spans"))
+
+
+def op10_licenses(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = _table(spark, sf_dir, "documents").select("doc_id", "text", F.concat_ws("/", F.lit(""), "source", F.col("doc_id").cast("string")).alias("path"))
+    return licenses.scan_licenses(docs).withColumn("score", F.round("score", 6))
+
+
 _SPACES = r"\x20\x09-\x0D"
 _LOWERED = "translate({}, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
 
@@ -100,12 +125,16 @@ FROM documents d LEFT JOIN sizes ON sizes.doc_id = d.doc_id JOIN reach ON reach.
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
+        "op1_quality": op1_quality,
         "op2_pack": op2_pack,
         "op3_shards": op3_shards,
         "op4_line_dedup": op4_line_dedup,
         "op5_quality_rules": op5_quality_rules,
         "op6_contained_items": op6_contained_items,
         "op7_near_dedup": op7_near_dedup,
+        "op8_language": op8_language,
+        "op9_pii": op9_pii,
+        "op10_licenses": op10_licenses,
     }
 
 
