@@ -3,9 +3,10 @@
 Every text becomes the set of its distinct five-word shingles.  One hash function fills ``BANDS *
 ROWS`` bins with the smallest hash falling into each; an empty bin borrows from the first filled bin
 in its own random order (optimal densification).  Bands of bins are buckets.  A bucket proposes only
-star edges, from its members to one centre; edges are confirmed on the full sets.  Buckets whose
-members are still in several components get the next centre, until every bucket is settled, so no
-pair that shares a bucket goes unchecked and no round is more than linear in the bucket sizes.
+star edges, from its members to one centre; edges are confirmed on the full sets.  Only buckets whose
+members are still in several components get further centres (32 times as many a round), and only members of
+other components meet them, until every bucket is settled: no pair that shares a bucket and could
+join two components goes unchecked.
 
 Texts with equal sets are one class from the start (a grouped minimum), so large groups of copies
 never meet in a bucket.
@@ -26,7 +27,7 @@ from ..operators.components import connected_components
 from ..plans.staging import Staged
 from .words import chunks, mix, shingle_sets
 
-BANDS, ROWS, WIDTH, PERCENT = 28, 4, 5, 75
+BANDS, ROWS, WIDTH, PERCENT, GROWTH = 28, 4, 5, 75, 32
 _U = np.uint64
 
 
@@ -105,14 +106,14 @@ def full_sets(docs: DataFrame, width: int = WIDTH) -> DataFrame:
 
 
 def _confirm(edges: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """Edges (a, b) whose full sets reach the similarity."""
+    """Roots (ra, rb) of the edges (a, b) whose full sets reach the similarity."""
     left = sets.select(F.col("doc_id").alias("a"), F.col("shingles").alias("sa"))
     right = sets.select(F.col("doc_id").alias("b"), F.col("shingles").alias("sb"))
     return (
         edges.join(left, "a").join(right, "b")
-        .select("a", "b", F.size("sa").alias("na"), F.size("sb").alias("nb"), F.size(F.array_intersect("sa", "sb")).alias("both"))
+        .select("ra", "rb", F.size("sa").alias("na"), F.size("sb").alias("nb"), F.size(F.array_intersect("sa", "sb")).alias("both"))
         .where(F.lit(100) * F.col("both") >= F.lit(percent) * (F.col("na") + F.col("nb") - F.col("both")))
-        .select("a", "b"))
+        .select("ra", "rb").distinct())
 
 
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", bands: int = BANDS,
@@ -125,42 +126,48 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     classes = Staged(usable.groupBy("set_a", "set_b").agg(
         F.min("doc_id").alias("rep"), F.first("n_shingles").alias("n"), F.first("keys").alias("keys")), "classes")
     entries = classes.df.select("rep", "n", F.explode("keys").alias("bucket"))
-    shared = entries.groupBy("bucket").agg(F.count("*").alias("size")).where("size > 1").select("bucket")
-    # a centre's turn in a bucket comes by a hash that differs from bucket to bucket
-    members = Staged(entries.join(shared, "bucket").withColumn("turn", F.xxhash64("bucket", "rep")), "members")
-    wanted = members.df.select(F.col("rep").alias("doc_id")).distinct()
-    picked = docs.where("doc_id is not null").join(wanted, "doc_id", "left_semi").dropDuplicates(["doc_id", "text"])
+    shared = entries.groupBy("bucket").agg(F.count("*").alias("size")).where("size > 1")
+    # a member's turn as centre is a hash that differs from bucket to bucket, as a share of the hash space
+    members = Staged(entries.join(shared, "bucket").withColumn(
+        "turn", F.xxhash64("bucket", "rep").cast("double") / 2.0**64 + 0.5), "members")
+    wanted = members.df.select("rep").distinct()
+    picked = docs.where("doc_id is not null").join(
+        wanted.withColumnRenamed("rep", "doc_id"), "doc_id", "left_semi").dropDuplicates(["doc_id", "text"])
     sets = Staged(full_sets(picked, width), "sets")
-
-    # a document with several rows belongs to several classes, which its id links
-    links = None
-    state = members.df.withColumn("root", F.col("rep"))
-    last = members.df.select("bucket", F.lit(None).cast("bigint").alias("done")).limit(0)
-    temporary: list[Staged] = []
+    roots = Staged(wanted.select("rep", F.col("rep").alias("root")), "roots")
+    done, turns = 0, 1  # centres that each bucket has had, and is to have had after the round
     while True:
-        open_ = state.groupBy("bucket").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi").select("bucket")
-        pending = state.join(open_, "bucket").join(last, "bucket", "left").where("done is null or turn > done")
-        centres = Staged(pending.groupBy("bucket").agg(F.min_by(F.struct("turn", "rep", "n", "root"), F.struct("turn", "rep")).alias("c")).select(
-            "bucket", F.col("c.turn").alias("done"), F.col("c.rep").alias("centre"), F.col("c.n").alias("cn"), F.col("c.root").alias("croot")), "centres")
-        temporary.append(centres)
-        if centres.df.isEmpty():
+        now = members.df.join(roots.df, "rep")
+        open_ = Staged(now.groupBy("bucket").agg(F.min("root").alias("lo"), F.max("root").alias("hi"), F.min("turn").alias("first"), F.first("size").alias("size")).where(
+            (F.col("lo") != F.col("hi")) & (F.col("size") > done)).select("bucket", "first"), "open")
+        if open_.df.isEmpty():
+            open_.drop()
             break
-        edges = state.join(centres.df, "bucket").where("turn > done and root <> croot").where(
+        current = now.join(open_.df, "bucket")
+        if done:
+            is_centre = (F.col("turn") > F.col("first")) & (F.col("turn") >= F.lit(float(done)) / F.col("size")) & (F.col("turn") < F.lit(float(turns)) / F.col("size"))
+            if done == 1:
+                is_centre = (F.col("turn") > F.col("first")) & (F.col("turn") < F.lit(float(turns)) / F.col("size"))
+        else:
+            is_centre = F.col("turn") == F.col("first")
+        centres = current.where(is_centre).select(
+            "bucket", F.col("rep").alias("centre"), F.col("n").alias("cn"), F.col("root").alias("croot"), F.col("turn").alias("cturn"))
+        edges = current.join(centres, "bucket").where("turn > cturn and root <> croot").where(
             F.lit(100) * F.least("n", "cn") >= F.lit(percent) * F.greatest("n", "cn")).select(
-            F.greatest("rep", "centre").alias("a"), F.least("rep", "centre").alias("b")).distinct()
-        found = Staged(_confirm(edges, sets.df, percent).distinct(), "links")
-        temporary.append(found)
-        links = found.df if links is None else links.unionByName(found.df)
-        last = last.unionByName(centres.df.select("bucket", "done")).groupBy("bucket").agg(F.max("done").alias("done"))
+            F.greatest("rep", "centre").alias("a"), F.least("rep", "centre").alias("b"),
+            F.greatest("root", "croot").alias("ra"), F.least("root", "croot").alias("rb")).distinct()
+        found = Staged(_confirm(edges, sets.df, percent), "links")
         if not found.df.isEmpty():
-            reached = Staged(connected_components(links), "reached")
-            temporary.append(reached)
-            state = members.df.join(reached.df.select(F.col("node").alias("rep"), "root"), "rep", "left").withColumn(
-                "root", F.coalesce("root", "rep"))
-    spark = docs.sparkSession
-    roots = connected_components(links) if links is not None else spark.createDataFrame([], "node bigint, root bigint")
-    answer = Staged(classes.df.select("set_a", "set_b", "rep", "n").join(roots.withColumnRenamed("node", "rep"), "rep", "left").select(
+            moved = connected_components(found.df, "ra", "rb").select(F.col("node").alias("root"), F.col("root").alias("to"))
+            new = Staged(roots.df.join(moved, "root", "left").select("rep", F.coalesce("to", "root").alias("root")), "roots")
+            roots.drop()
+            roots = new
+        found.drop()
+        open_.drop()
+        done, turns = turns, turns * GROWTH
+    answer = Staged(classes.df.select("set_a", "set_b", "rep", "n").join(roots.df, "rep", "left").select(
         "set_a", "set_b", "n", F.coalesce("root", "rep").alias("component")), "components")
+    roots.drop()
     # rows sharing an id pull their classes together
     several = usable.groupBy("doc_id").agg(F.min("set_a").alias("lo"), F.max("set_a").alias("hi")).where("lo <> hi").select("doc_id")
     bridges = Staged(usable.join(several, "doc_id", "left_semi").join(answer.df, ["set_a", "set_b"]).select("doc_id", "component"), "bridges")
@@ -170,7 +177,7 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
             "set_a", "set_b", "n", F.coalesce("root", "component").alias("component")), "components")
     out = rows_.select("doc_id", "n_shingles", "set_a", "set_b").join(
         answer.df.where("n > 0").select("set_a", "set_b", "component"), ["set_a", "set_b"], "left")
-    for t in (*temporary, members, sets, classes):
+    for t in (members, sets, classes):
         t.drop()
     return out.select(
         "doc_id", "n_shingles",
