@@ -3,10 +3,11 @@
 Every text becomes the set of its distinct five-word shingles.  One hash function fills ``BANDS *
 ROWS`` bins with the smallest hash falling into each; an empty bin borrows from the first filled bin
 in its own random order (optimal densification).  Bands of bins are buckets.  A bucket proposes only
-star edges, from its members to one centre; edges are confirmed on the full sets.  Only buckets whose
-members are still in several components get further centres (32 times as many a round), and only members of
-other components meet them, until every bucket is settled: no pair that shares a bucket and could
-join two components goes unchecked.
+star edges, from its members to one centre, confirmed on the full sets.  What the stars leave open, a bucket whose
+members lie in several components, is settled by comparing members of different components on bitmaps of
+their sets inside the join: the bits of one set that miss in the other bound their overlap from above, so a
+pair below the similarity is dropped without a row and no link is lost.  The few pairs that pass are
+confirmed on the full sets.
 
 Texts with equal sets are one class from the start (a grouped minimum), so large groups of copies
 never meet in a bucket.
@@ -18,16 +19,17 @@ Rows that repeat an id share its component; any of their sets may link it.
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, functions as F
+from pyspark.sql import Column, DataFrame, functions as F
 
 from ..operators.components import connected_components
 from ..plans.staging import Staged
 from .words import chunks, mix, shingle_sets
 
-BANDS, ROWS, WIDTH, PERCENT, GROWTH = 28, 4, 5, 75, 32
+BANDS, ROWS, WIDTH, PERCENT, BITS = 28, 4, 5, 75, 2048
 _U = np.uint64
 
 
@@ -89,8 +91,23 @@ def signatures(docs: DataFrame, bands: int = BANDS, rows: int = ROWS, width: int
         run, "doc_id bigint, n_shingles bigint, set_a bigint, set_b bigint, keys array<bigint>")
 
 
+def bitmap(hashes: np.ndarray, bits: int = BITS) -> np.ndarray:
+    """One bit a hash, in words of 64."""
+    out = np.zeros(bits // 64, _U)
+    at = (hashes >> _U(13)) % _U(bits)
+    np.bitwise_or.at(out, (at >> _U(6)).astype(np.int64), _U(1) << (at & _U(63)))
+    return out
+
+
+def _most_shared(n: str, bits: str, cn: str, cbits: str) -> Column:
+    """Upper bound of the overlap of two sets by their sizes and bitmaps, written out so that it compiles."""
+    word = lambda c, i: F.get(F.col(c), F.lit(i))
+    missing = lambda x, y: reduce(Column.__add__, [F.bit_count(word(x, i).bitwiseAND(F.bitwise_not(word(y, i)))) for i in range(BITS // 64)])
+    return F.least(F.col(n) - missing(bits, cbits), F.col(cn) - missing(cbits, bits))
+
+
 def full_sets(docs: DataFrame, width: int = WIDTH) -> DataFrame:
-    """(doc_id, shingles array<bigint>) of every row."""
+    """(doc_id, shingles, bits) of every row, both array<bigint>."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -99,10 +116,13 @@ def full_sets(docs: DataFrame, width: int = WIDTH) -> DataFrame:
                 ends = np.concatenate([[0], np.cumsum([len(s) for s in sets])]).astype(np.int32)
                 yield pa.RecordBatch.from_arrays([
                     batch.column("doc_id").slice(chunk.lo, chunk.n),
-                    pa.ListArray.from_arrays(pa.array(ends), pa.array(_signed(np.concatenate(sets))))],
-                    names=["doc_id", "shingles"])
+                    pa.ListArray.from_arrays(pa.array(ends), pa.array(_signed(np.concatenate(sets)))),
+                    pa.ListArray.from_arrays(pa.array(np.arange(0, (len(sets) + 1) * words, words, dtype=np.int32)),
+                                             pa.array(_signed(np.concatenate([bitmap(s) for s in sets]))))],
+                    names=["doc_id", "shingles", "bits"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id bigint, shingles array<bigint>")
+    words = BITS // 64
+    return docs.select("doc_id", "text").mapInArrow(run, "doc_id bigint, shingles array<bigint>, bits array<bigint>")
 
 
 def _confirm(edges: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
@@ -126,7 +146,7 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     classes = Staged(usable.groupBy("set_a", "set_b").agg(
         F.min("doc_id").alias("rep"), F.first("n_shingles").alias("n"), F.first("keys").alias("keys")), "classes")
     entries = classes.df.select("rep", "n", F.explode("keys").alias("bucket"))
-    shared = entries.groupBy("bucket").agg(F.count("*").alias("size")).where("size > 1")
+    shared = entries.groupBy("bucket").agg(F.count("*").alias("size")).where("size > 1").select("bucket")
     # a member's turn as centre is a hash that differs from bucket to bucket, as a share of the hash space
     members = Staged(entries.join(shared, "bucket").withColumn(
         "turn", F.xxhash64("bucket", "rep").cast("double") / 2.0**64 + 0.5), "members")
@@ -135,27 +155,28 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
         wanted.withColumnRenamed("rep", "doc_id"), "doc_id", "left_semi").dropDuplicates(["doc_id", "text"])
     sets = Staged(full_sets(picked, width), "sets")
     roots = Staged(wanted.select("rep", F.col("rep").alias("root")), "roots")
-    done, turns = 0, 1  # centres that each bucket has had, and is to have had after the round
-    while True:
+    for last in (False, True):
         now = members.df.join(roots.df, "rep")
-        open_ = Staged(now.groupBy("bucket").agg(F.min("root").alias("lo"), F.max("root").alias("hi"), F.min("turn").alias("first"), F.first("size").alias("size")).where(
-            (F.col("lo") != F.col("hi")) & (F.col("size") > done)).select("bucket", "first"), "open")
-        if open_.df.isEmpty():
-            open_.drop()
-            break
+        open_ = Staged(now.groupBy("bucket").agg(F.min("root").alias("lo"), F.max("root").alias("hi"), F.min("turn").alias("first")).where(
+            F.col("lo") != F.col("hi")).select("bucket", "first"), "open")
         current = now.join(open_.df, "bucket")
-        if done:
-            is_centre = (F.col("turn") > F.col("first")) & (F.col("turn") >= F.lit(float(done)) / F.col("size")) & (F.col("turn") < F.lit(float(turns)) / F.col("size"))
-            if done == 1:
-                is_centre = (F.col("turn") > F.col("first")) & (F.col("turn") < F.lit(float(turns)) / F.col("size"))
+        if last:
+            # an id with several rows has several sets: sizes and bits come from the same one
+            current = current.drop("n").join(sets.df.select(F.col("doc_id").alias("rep"), F.size("shingles").alias("n"), "bits"), "rep")
+            centres = current
         else:
-            is_centre = F.col("turn") == F.col("first")
-        centres = current.where(is_centre).select(
-            "bucket", F.col("rep").alias("centre"), F.col("n").alias("cn"), F.col("root").alias("croot"), F.col("turn").alias("cturn"))
-        edges = current.join(centres, "bucket").where("turn > cturn and root <> croot").where(
-            F.lit(100) * F.least("n", "cn") >= F.lit(percent) * F.greatest("n", "cn")).select(
-            F.greatest("rep", "centre").alias("a"), F.least("rep", "centre").alias("b"),
-            F.greatest("root", "croot").alias("ra"), F.least("root", "croot").alias("rb")).distinct()
+            centres = current.where(F.col("turn") == F.col("first"))
+        centres = centres.select("bucket", F.col("rep").alias("centre"), F.col("n").alias("cn"), F.col("root").alias("croot"),
+                                 F.col("turn").alias("cturn"), *([F.col("bits").alias("cbits")] if last else []))
+        later = (F.col("turn") > F.col("cturn")) | ((F.col("turn") == F.col("cturn")) & (F.col("rep") > F.col("centre")))
+        near = later & (F.col("root") != F.col("croot")) & (
+            F.lit(100) * F.least("n", "cn") >= F.lit(percent) * F.greatest("n", "cn"))
+        if last:
+            most = _most_shared("n", "bits", "cn", "cbits")
+            near = near & (F.lit(100) * most >= F.lit(percent) * (F.col("n") + F.col("cn") - most))
+        met = current.join(centres.withColumnRenamed("bucket", "at"), (F.col("bucket") == F.col("at")) & near)
+        edges = met.select(F.greatest("rep", "centre").alias("a"), F.least("rep", "centre").alias("b"),
+                           F.greatest("root", "croot").alias("ra"), F.least("root", "croot").alias("rb")).distinct()
         found = Staged(_confirm(edges, sets.df, percent), "links")
         if not found.df.isEmpty():
             moved = connected_components(found.df, "ra", "rb").select(F.col("node").alias("root"), F.col("root").alias("to"))
@@ -164,7 +185,6 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
             roots = new
         found.drop()
         open_.drop()
-        done, turns = turns, turns * GROWTH
     answer = Staged(classes.df.select("set_a", "set_b", "rep", "n").join(roots.df, "rep", "left").select(
         "set_a", "set_b", "n", F.coalesce("root", "rep").alias("component")), "components")
     roots.drop()
