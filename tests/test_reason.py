@@ -184,3 +184,18 @@ def test_parser_and_codec():
     assert is_trivial(parse_rule("r: x:a | =>")) and is_trivial(parse_rule("r: x:a | x.A = 1 => x.A = 1")) and not is_trivial(r)
     assert canonical_code(parse_rule("r: x:a, y:b, x-e->y | =>").pattern) == canonical_code(parse_rule("q: u:b, w:a, w-e->u | =>").pattern)
     assert canonical_code(parse_rule("r: x:a, y:b, x-e->y | =>").pattern) != canonical_code(parse_rule("q: u:b, w:a, u-e->w | =>").pattern)
+
+
+def test_simulation_is_necessary():
+    from graph_rules.operators.simulation import may_match, simulation
+
+    rng = random.Random(5)
+    for _ in range(150):
+        rules = random_rules(rng, 3)
+        host = canonical_host(rules).host()
+        for r in rules:
+            found = list(matches(host, plan_pattern(r.pattern)))
+            for dual in (False, True):
+                assert may_match(r.pattern, host, dual) or not found
+                sim = simulation(r.pattern, host, dual)
+                assert all(n in sim[v] for row in found for v, n in plan_pattern(r.pattern).binding(row).items())
