@@ -30,7 +30,7 @@ def text_key(kind: str, text: Column) -> Column:
     return node_key(kind, F.shiftrightunsigned(F.xxhash64(text), 16))
 
 
-def attributes(df: DataFrame, **columns: str | Column) -> Column:
+def attributes(df: DataFrame, /, **columns: str | Column) -> Column:
     """Map of tagged constants; nulls are left out."""
     pairs = []
     for name, c in columns.items():
@@ -42,8 +42,8 @@ def attributes(df: DataFrame, **columns: str | Column) -> Column:
     return F.map_from_entries(F.filter(F.array(*pairs), lambda e: e["value"].isNotNull()))
 
 
-def nodes_of(df: DataFrame, label: str, key: Column, **columns: str | Column) -> DataFrame:
-    return df.select(key.alias("node_id"), F.lit(label).alias("label"), attributes(df, **columns).alias("attrs"))
+def nodes_of(df: DataFrame, kind: str, key: Column, /, **columns: str | Column) -> DataFrame:
+    return df.select(key.alias("node_id"), F.lit(kind).alias("label"), attributes(df, **columns).alias("attrs"))
 
 
 def edges_of(df: DataFrame, label: str, src: Column, dst: Column, distinct: bool = False) -> DataFrame:
