@@ -270,7 +270,7 @@ def canonical_code(pattern: Pattern) -> str:
         groups.setdefault(color[v], []).append(v)
     labels, best = dict(pattern.vars), None
     for k, orders in enumerate(itertools.product(*(itertools.permutations(g) for g in groups.values()))):
-        if k >= 5040:  # too symmetric: keep the least code seen; equal codes stay sound
+        if k >= 120:  # too symmetric: keep the least code seen; equal codes stay sound
             break
         order = {v: i for i, v in enumerate(itertools.chain.from_iterable(orders))}
         code = json.dumps([[labels[v] for v in order], sorted((order[s], order[d], e) for s, d, e in pattern.edges)])

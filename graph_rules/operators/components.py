@@ -35,8 +35,7 @@ def connected_components(edges: DataFrame, a: str = "a", b: str = "b", max_round
 
     Null ends and loops are ignored for linking; an empty table gives an empty result.
     """
-    pairs = edges.select(F.greatest(a, b).alias("a"), F.least(a, b).alias("b")).where(
-        F.col("a").isNotNull() & F.col(a).isNotNull() & F.col(b).isNotNull())
+    pairs = edges.where(F.col(a).isNotNull() & F.col(b).isNotNull()).select(F.greatest(a, b).alias("a"), F.least(a, b).alias("b"))
     loops = pairs.where("a = b").select(F.col("a").alias("node"))
     now = Staged(pairs.where("a > b").distinct(), "edges")
     finger = [F.count("*").alias("n"), F.coalesce(F.expr("sum(cast(xxhash64(a, b) as decimal(38,0)))"), F.lit(0).cast("decimal(38,0)")).alias("h")]

@@ -22,7 +22,7 @@ from dataclasses import dataclass
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window, functions as F
 
-from ..functions.rules import Literal, Rule, canonical_code, desugar
+from ..functions.rules import WILDCARD, Literal, Rule, canonical_code, desugar
 from ..operators.canonical import HostGraph, canonical_host, populate, rule_host
 from ..operators.kernel import Budget, Classes, Conflict, Host, Reached, Saturator, Stats, matches
 from ..operators.reason import Verdict, dead_branch, prefix_tree, shared_matches
@@ -65,11 +65,35 @@ class _Problem:
     def plans(self, host: str) -> dict:
         built = self.__dict__.setdefault("_plans", {})
         if host not in built:
+            if len(built) > 256:
+                built.clear()
             graph = self.hosts[host].host()
-            counts = label_counts(graph)
-            built[host] = (graph, {k: plan_pattern(r.pattern, counts) for k, r in self.rules.items()})
+            built[host] = (graph, _Plans(self.rules, label_counts(graph)))
         return built[host]
 
+    def candidates(self, host: Host) -> list[Rule]:
+        """Rules whose fully labelled edge types all occur in the host."""
+        if "_signatures" not in self.__dict__:
+            self._signatures: dict[frozenset, list[Rule]] = {}
+            for r in self.rules.values():
+                label = dict(r.pattern.vars)
+                types = {(label[s], e, label[d]) for s, d, e in r.pattern.edges}
+                self._signatures.setdefault(frozenset(t for t in types if WILDCARD not in t), []).append(r)
+        have = {(host.label[s], e, host.label[d]) for s, d, e in host.edges}
+        return [r for types, rules in self._signatures.items() if types <= have for r in rules]
+
+
+class _Plans(dict):
+    """Plans of rules for one host, made when asked for."""
+
+    def __init__(self, rules: dict[str, Rule], counts: dict[str, int]):
+        super().__init__()
+        self.rules, self.counts = rules, counts
+
+    def __missing__(self, rule_id: str):
+        plan = self[rule_id] = plan_pattern(self.rules[rule_id].pattern, self.counts)
+        return plan
+
 
 def _term(x) -> list:
     return list(x)
@@ -141,7 +165,7 @@ def _units_of(problem: _Problem, name: str, seed: Classes | None) -> list[tuple]
     host, plans = problem.plans(name)
     rules = list(problem.rules.values())
     if problem.options.simulate:
-        rules = [r for r in rules if may_match(r.pattern, host)]
+        rules = [r for r in problem.candidates(host) if may_match(r.pattern, host)]
     units = make_units(rules, host, plans)
     if problem.options.ordered:
         units = rank_units(rules, units, host, plans, seed, unit_level=len(units) <= UNIT_LEVEL)
@@ -180,7 +204,7 @@ def _wave(spark: SparkSession, shipped, state: DataFrame, slots: int, workers: i
 def _run(spark: SparkSession, problem: _Problem, seeds: dict[str, Classes], stop_all: bool) -> tuple[dict[str, tuple], dict[str, Classes], Stats]:
     """Flags by host, classes by host and counters. ``stop_all``: the first flag ends everything; else a host stops by itself."""
     o = problem.options
-    size = len(zlib.compress(pickle.dumps(problem)))
+    size = len(zlib.compress(pickle.dumps(problem), 1))
     if size > BROADCAST_LIMIT:
         raise ValueError(f"rules and hosts of {size} bytes exceed the broadcast limit; use saturate_rule_table")
     shipped = spark.sparkContext.broadcast(problem)

@@ -24,9 +24,7 @@ class Unit:
 
 def estimate(plan: PatternPlan, host: Host) -> float:
     """Product over extension steps of the mean degree of the step's edge label; orders units, never decides anything."""
-    count: dict[str, int] = defaultdict(int)
-    for _, _, label in host.edges:
-        count[label] += 1
+    count = edge_counts(host)
     n = max(1, len(host.label))
     cost = 1.0
     for s in plan.steps[plan.pivots:]:
@@ -34,6 +32,14 @@ def estimate(plan: PatternPlan, host: Host) -> float:
     return cost
 
 
+def edge_counts(host: Host) -> dict[str, int]:
+    if "_edge_counts" not in host.__dict__:
+        host._edge_counts: dict[str, int] = defaultdict(int)
+        for _, _, label in host.edges:
+            host._edge_counts[label] += 1
+    return host._edge_counts
+
+
 def label_counts(host: Host) -> dict[str, int]:
     return {k: len(v) for k, v in host.by_label.items()}
 
@@ -43,7 +49,7 @@ def make_units(rules: list[Rule], host: Host, plans: dict[str, PatternPlan] | No
     counts = label_counts(host)
     units = []
     for r in rules:
-        plan = (plans or {}).get(r.rule_id) or plan_pattern(r.pattern, counts)
+        plan = plans[r.rule_id] if plans is not None else plan_pattern(r.pattern, counts)
         cost = estimate(plan, host)
         vectors: list[tuple[int, ...]] = [()]
         for s in plan.steps[: plan.pivots]:
