@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame, functions as F
 from ..plans.staging import Staged
 from .text_stats import COUNTS, text_counts
 
-TRAIN_ROWS, BINS, PAIR_BINS, PAIRS, ROUNDS, PAIR_ROUNDS, RATE = 20_000, 64, 8, 6, 150, 60, 0.1
+TRAIN_ROWS, BINS, PAIR_BINS, PAIRS, ROUNDS, PAIR_ROUNDS, RATE = 20_000, 64, 16, 6, 150, 60, 0.1
 THRESHOLD = 0.7
 
 
