@@ -48,6 +48,7 @@ class Options:
     batch: int = 64
     simulate: bool = True
     dedup_hosts: bool = True
+    exclude_self: bool = False  # a host is not matched by the rule that it comes from
 
     def limit(self) -> Budget | None:
         return (self.budget or Budget()) if self.splitting else None
@@ -166,6 +167,8 @@ def _units_of(problem: _Problem, name: str, seed: Classes | None) -> list[tuple]
     rules = list(problem.rules.values())
     if problem.options.simulate:
         rules = [r for r in problem.candidates(host) if may_match(r.pattern, host)]
+    if problem.options.exclude_self:
+        rules = [r for r in rules if r.rule_id != name]
     units = make_units(rules, host, plans)
     if problem.options.ordered:
         units = rank_units(rules, units, host, plans, seed, unit_level=len(units) <= UNIT_LEVEL)
@@ -360,12 +363,12 @@ def check_implied_parallel(spark: SparkSession, rules: list[Rule], phi: Rule, **
 
 
 def minimize_parallel(spark: SparkSession, rules: list[Rule], **options) -> list[Rule]:
-    """Redundancy removal: candidates by one bulk job (each rule against the rest cannot share a host, so against copies without it),
-    then sequential confirmation, because removals interact."""
-    from ..operators.reason import check_implied, minimize
+    """Redundancy removal: candidates by one bulk job that tests each rule against all others, then sequential confirmation, because
+    removals interact."""
+    from ..operators.reason import minimize
 
-    redundant = {r.rule_id for r in rules if check_implied([x for x in rules if x.rule_id != r.rule_id], r).answer}
-    return minimize(rules, redundant)
+    found = check_implied_many(spark, rules, rules, exclude_self=True, **options)
+    return minimize(rules, {k for k, v in found.items() if v.answer})
 
 
 def signature_pairs(rules_df: DataFrame) -> DataFrame:

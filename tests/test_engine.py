@@ -61,3 +61,22 @@ def test_rule_table(spark):
     assert [r.rule_id for r in rules_from_df(df)] == [r.rule_id for r in rules]
     got = {r["host"]: r["satisfiable"] for r in saturate_rule_table(df).collect()}
     assert set(got) == {r.rule_id for r in rules} and not all(got.values())
+
+
+def test_minimize(spark):
+    from graph_rules.plans.engine import minimize_parallel
+    from graph_rules.sources.examples import WORKED
+
+    sigma = [WORKED[k] for k in ("g11", "g12", "g13", "g14")]
+    assert {r.rule_id for r in minimize_parallel(spark, sigma)} == {"g11", "g12"}
+
+
+def test_expand_unit(spark):
+    from graph_rules.functions.sql import register
+
+    register(spark)
+    rule = "w: x:a, y:b, x-e->y | =>"
+    host = '{"nodes": [[1, "a"], [2, "b"], [3, "b"]], "edges": [[1, 2, "e"], [1, 3, "e"]]}'
+    call = lambda steps: spark.sql(f"select * from expand_unit('{rule}', '{host}', array(1L), {steps})").collect()
+    assert sorted((r["kind"], tuple(r["binding"])) for r in call(100)) == [("match", (1, 2)), ("match", (1, 3))]
+    assert sorted((r["kind"], tuple(r["binding"])) for r in call(0)) == [("leftover", (1, 3)), ("match", (1, 2))]
