@@ -28,7 +28,7 @@ from ..operators.kernel import Budget, Classes, Conflict, Host, Reached, Saturat
 from ..operators.reason import Verdict, dead_branch, prefix_tree, shared_matches
 from ..operators.simulation import may_match
 from .planner import plan_pattern
-from .schedule import Unit, label_counts, make_units, rank_units
+from .schedule import Unit, label_counts, make_units, rank_rules, rank_units
 from .staging import Staged
 
 BROADCAST_LIMIT = 512 << 20
@@ -72,6 +72,11 @@ class _Problem:
             built[host] = (graph, _Plans(self.rules, label_counts(graph)))
         return built[host]
 
+    def ranks(self) -> dict[str, int]:
+        if "_ranks" not in self.__dict__:
+            self._ranks = rank_rules(list(self.rules.values()))
+        return self._ranks
+
     def candidates(self, host: Host) -> list[Rule]:
         """Rules whose fully labelled edge types all occur in the host."""
         if "_signatures" not in self.__dict__:
@@ -169,9 +174,14 @@ def _units_of(problem: _Problem, name: str, seed: Classes | None) -> list[tuple]
         rules = [r for r in problem.candidates(host) if may_match(r.pattern, host)]
     if problem.options.exclude_self:
         rules = [r for r in rules if r.rule_id != name]
-    units = make_units(rules, host, plans)
-    if problem.options.ordered:
+    if len(problem.hosts) > 1:  # small hosts: a unit is a rule with all its pivots, ranked over the whole rule set
+        rank = problem.ranks() if problem.options.ordered else {}
+        units = [Unit(r.rule_id, (), rank.get(r.rule_id, 0)) for r in rules]
+    elif problem.options.ordered:
+        units = make_units(rules, host, plans)
         units = rank_units(rules, units, host, plans, seed, unit_level=len(units) <= UNIT_LEVEL)
+    else:
+        units = [Unit(u.rule_id, u.binding) for u in make_units(rules, host, plans)]
     return [(name, "unit", u.rank, u.cost, json.dumps([u.rule_id, list(u.binding)])) for u in units]
 
 

@@ -141,10 +141,14 @@ def topological_ranks(nodes: list, edges: set[tuple]) -> dict:
     return {n: rank[comp[n]] for n in nodes}
 
 
-def rank_rules(rules: list[Rule], initial: Classes | None = None, binding: dict[str, int] | None = None) -> dict[str, int]:
-    """Dependency ranks of rules; premise-free rules come first."""
-    depends = {(a, b) for a, b in rule_dependencies(rules) if a != b}
-    rank = topological_ranks([r.rule_id for r in rules], depends)
+def rank_rules(rules: list[Rule]) -> dict[str, int]:
+    """Dependency ranks of rules; premise-free rules come first.
+
+    Attributes stand between writers and readers, so the graph has an edge an occurrence and not one a pair of rules.
+    """
+    edges = {(r.rule_id, ("attr", a)) for r in rules for x in r.consequence for a in x.attrs()}
+    edges |= {(("attr", a), r.rule_id) for r in rules for x in r.premise for a in x.attrs()}
+    rank = topological_ranks([*(r.rule_id for r in rules), *{n for e in edges for n in e if isinstance(n, tuple)}], edges)
     return {r.rule_id: 0 if not r.premise else rank[r.rule_id] + 1 for r in rules}
 
 
