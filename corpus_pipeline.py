@@ -14,11 +14,16 @@ from graph_rules.plans.staging import Staged
 COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
 
 
+def _keyed(docs: DataFrame) -> DataFrame:
+    """Documents with a key of their contents, so that a decision hits its row also where ids are null or repeated; equal rows share it."""
+    return docs.select(*COLUMNS, F.xxhash64("doc_id", "text", "lang", "source").alias("__key"))
+
+
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that the quality rules keep. Rows that share an id are judged each, and go together if any is rejected."""
-    verdict = quality_rules.apply_quality_rules(docs)
-    gone = verdict.where("not kept").select("doc_id").distinct()
-    return docs.select(*COLUMNS).join(gone, "doc_id", "left_anti").select(*COLUMNS)
+    """Documents that the quality rules keep."""
+    docs = _keyed(docs)
+    gone = quality_rules.apply_quality_rules(docs, carry=("__key",)).where("not kept").select("__key").distinct()
+    return docs.join(gone, "__key", "left_anti").select(*COLUMNS)
 
 
 def lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -28,16 +33,16 @@ def lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near-duplicates."""
+    """One document of each group of near-duplicates; documents without an id stay."""
     gone = near_dedup.near_duplicates(docs).where("not kept").select("doc_id").distinct()
     return docs.select(*COLUMNS).join(gone, "doc_id", "left_anti").select(*COLUMNS)
 
 
 def decontaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that contain no benchmark item."""
-    items = spark.read.parquet(f"{sf_dir}/benchmark.parquet")
-    gone = decontaminate.contained_items(docs, items).select("doc_id").distinct()
-    return docs.select(*COLUMNS).join(gone, "doc_id", "left_anti").select(*COLUMNS)
+    items, docs = spark.read.parquet(f"{sf_dir}/benchmark.parquet"), _keyed(docs)
+    gone = decontaminate.contained_items(docs, items, id_col="__key").select(F.col("doc_id").alias("__key")).distinct()
+    return docs.join(gone, "__key", "left_anti").select(*COLUMNS)
 
 
 def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

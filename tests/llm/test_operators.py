@@ -378,3 +378,17 @@ def test_pipeline(spark):
     assert {r["doc_id"] for r in packed.collect()} == {r["doc_id"] for r in clean.collect()}
     assert clean.where(F.char_length("text") != F.col("n_chars")).isEmpty()
     assert corpus_pipeline.run(spark, d).count() == packed.count()
+
+
+def test_pipeline_on_odd_rows(spark, odd, nothing):
+    import corpus_pipeline
+
+    d = "/root/testdata/sf0.001"
+    kept = corpus_pipeline.quality(spark, odd, d)
+    verdicts = quality_rules.apply_quality_rules(odd).where("kept").count()
+    assert kept.count() == verdicts and kept.columns == list(corpus_pipeline.COLUMNS)
+    item = spark.read.parquet(f"{d}/benchmark.parquet").first()["text"]
+    more = odd.select(*corpus_pipeline.COLUMNS).unionByName(spark.createDataFrame([(None, item, "en", "a", 1)], "doc_id bigint, text string, lang string, source string, n_chars bigint"))
+    assert corpus_pipeline.decontaminated(spark, more, d).count() == ROWS_IN_ODD
+    for _, stage in corpus_pipeline.STAGES:
+        assert stage(spark, nothing, d).isEmpty()
