@@ -153,10 +153,10 @@ def rank_rules(rules: list[Rule]) -> dict[str, int]:
 
 
 def order_rules(rules: list[Rule], order: str = "dependency", seed: int = 0) -> list[Rule]:
-    """``dependency``, ``premise_free_first``, ``given`` or ``random``."""
+    """``dependency`` (small patterns first within a rank, so that a cheap conflict ends the search early), ``premise_free_first``, ``given`` or ``random``."""
     if order == "dependency":
         rank = rank_rules(rules)
-        return sorted(rules, key=lambda r: rank[r.rule_id])
+        return sorted(rules, key=lambda r: (rank[r.rule_id], r.pattern.size()))
     if order == "premise_free_first":
         return sorted(rules, key=lambda r: bool(r.premise))
     if order == "random":
