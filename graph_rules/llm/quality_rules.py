@@ -6,8 +6,9 @@ current estimate go into fine bins, moments are summed per group and bin, and th
 nearest share of rows give the next estimate.  Sums combine before the shuffle, so a group of any size
 never meets in one task.  Each group starts from medians and from classical moments and keeps the
 smaller determinant.  Groups with few rows use the estimate of their language, then of all rows.
-A text is rejected when it lies beyond the cut of the Mahalanobis distance in the direction of
-noise.
+A text is rejected when its Mahalanobis distance lies beyond the cut, in whatever direction.  The cut is the
+0.999 quantile of chi-square with six degrees of freedom.  A ratio of few words or lines scatters by chance: before the
+distance is taken, each deviation is shrunk by the share that this scatter has in the smallest spread plus scatter.
 
 Defined results: null text has no words and fails the base rules; null language or source is a group of
 its own; repeated rows count each; an empty table gives no rows.
@@ -28,7 +29,8 @@ MIN_WORDS, MAX_REPEAT_PERCENT = 10, 20
 SHARE, STEPS, MIN_GROUP = 0.75, 4, 200
 #: Smallest spread that counts for each ratio: a group of nearly constant texts does not reject small changes.
 FLOOR = (0.08, 0.08, 0.06, 0.08, 0.06, 0.06)
-CUT = 80.0
+#: 0.999 quantile of chi-square with as many degrees of freedom as ratios.
+CUT = 22.458
 NAMES = ("symbols", "length", "repeats", "marks", "upper", "lines")
 _P = len(NAMES)
 _BINS = 24.0
@@ -48,6 +50,14 @@ def vector() -> list[Column]:
     ]
 
 
+def shrinkage() -> list[Column]:
+    """Factors of the deviations: smallest spread against the sampling variance of a ratio; a repeat comes as five words."""
+    words = F.greatest(F.col("n_words"), F.lit(1))
+    chars = F.greatest(F.col("word_chars"), F.lit(1))
+    variance = [0.25 / chars, 0.09 / words, 1.25 / words, 0.25 / words, 0.25 / chars, 0.25 / F.greatest(F.col("n_lines"), F.lit(1))]
+    return [F.sqrt(F.lit(f * f) / (f * f + v)) for f, v in zip(FLOOR, variance, strict=True)]
+
+
 def _invert(center: np.ndarray, cov: np.ndarray) -> tuple[list, list, float]:
     cov = cov + np.diag(np.square(FLOOR))
     return center.tolist(), np.linalg.inv(cov).ravel().tolist(), float(np.linalg.slogdet(cov)[1])
@@ -56,8 +66,8 @@ def _invert(center: np.ndarray, cov: np.ndarray) -> tuple[list, list, float]:
 _MODEL = "grp string, start int, n bigint, center array<double>, precision array<double>, logdet double"
 
 
-def _distance() -> Column:
-    d = [F.col(f"x{i}") - F.col("center")[i] for i in range(_P)]
+def _distance(shrunk: bool = False) -> Column:
+    d = [(F.col(f"x{i}") - F.col("center")[i]) * (F.col(f"w{i}") if shrunk else 1) for i in range(_P)]
     total = F.lit(0.0)
     for i in range(_P):
         for j in range(i, _P):
@@ -141,7 +151,8 @@ def apply_quality_rules(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     tag = lambda c: F.coalesce(F.concat(F.lit("="), F.col(c)), F.lit("null"))
     base = Staged(counted.select(
         "doc_id", *carry, "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", failed.alias("base_failed"),
-        tag("__lang").alias("g1"), F.concat_ws("\x1f", tag("__lang"), tag("__source")).alias("g2"), *[x.alias(f"x{i}") for i, x in enumerate(vector())]), "counts")
+        tag("__lang").alias("g1"), F.concat_ws("\x1f", tag("__lang"), tag("__source")).alias("g2"), *[x.alias(f"x{i}") for i, x in enumerate(vector())],
+        *[w.alias(f"w{i}") for i, w in enumerate(shrinkage())]), "counts")
     good = base.df.where("not base_failed")
     xs = [f"x{i}" for i in range(_P)]
     # a row counts for its source, for its language and for all rows
@@ -154,8 +165,6 @@ def apply_quality_rules(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     out = base.df.join(pick("g2", F.col("grp").startswith("S")), "g2", "left").join(pick("g1", F.col("grp").startswith("L")), "g1", "left").join(
         F.broadcast(top), F.lit(True), "left")  # one row
     out = out.withColumn("m", F.coalesce("m_g2", "m_g1", "m_all")).withColumn("center", F.col("m.center")).withColumn("precision", F.col("m.precision"))
-    noisy = (F.col("x0") > F.col("center")[0] + 3 * FLOOR[0]) | (F.col("x3") > F.col("center")[3] + 3 * FLOOR[3]) | (
-        F.col("x4") > F.col("center")[4] + 3 * FLOOR[4]) | (F.col("x2") > F.col("center")[2] + 3 * FLOOR[2])
-    return out.withColumn("distance", _distance()).select(
+    return out.withColumn("distance", _distance(shrunk=True)).select(
         "doc_id", *carry, "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "distance",
-        (~F.col("base_failed") & ~F.coalesce((F.col("distance") > cut) & noisy, F.lit(False))).alias("kept"))
+        (~F.col("base_failed") & ~F.coalesce(F.col("distance") > cut, F.lit(False))).alias("kept"))

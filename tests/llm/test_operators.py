@@ -201,6 +201,22 @@ def test_quality_rules(spark, odd, nothing):
     assert len(rows(quality_rules.apply_quality_rules(odd))) == ROWS_IN_ODD and rows(quality_rules.apply_quality_rules(nothing)) == []
 
 
+def test_quality_rules_reject_in_every_direction(spark):
+    rng = random.Random(15)
+    vocabulary = ["".join(rng.choice("abcdefghij") for _ in range(rng.randint(2, 9))) for _ in range(300)]
+    clean = lambda: "\n".join(" ".join(rng.choice(vocabulary) for _ in range(rng.randint(4, 12))) for _ in range(rng.randint(4, 20))) + "."
+    dump = lambda: " ".join("".join(rng.choice("0123456789abcdef") for _ in range(rng.randint(40, 60))) for _ in range(60))
+    letters = lambda: " ".join(rng.choice("abcdefghijklmnopqrstuvwxyz") for _ in range(120))
+    pairs = [f"{rng.choice(vocabulary)} {rng.choice(vocabulary)}" for _ in range(40)]
+    lines = lambda: "\n".join(rng.choice(pairs) for _ in range(150))
+    kinds = [dump, letters, lines]
+    data = [(i, kinds[i // 30 % 3]() if i % 30 == 0 else clean(), "en", "s") for i in range(900)]
+    got = {r["doc_id"]: r for r in rows(quality_rules.apply_quality_rules(spark.createDataFrame(data, "doc_id bigint, text string, lang string, source string")))}
+    odd_ones = range(0, 900, 30)
+    assert not any(got[i]["base_failed"] or got[i]["kept"] for i in odd_ones)
+    assert np.mean([got[i]["kept"] for i in range(900) if i % 30]) > 0.98
+
+
 # ---- 6 decontamination ----
 
 
