@@ -1,7 +1,8 @@
 """Licence scan: TF-IDF cosine of notices and licence files to templates, then inheritance along directories. DataFrame functions only.
 
-Lines with a licence word are notices; a file whose name says so (LICENSE, COPYING, ...) is compared as a
-whole.  Terms are weighted by their rarity among the templates; a term of no template has the
+Lines with a licence word are notices; so are windows of a template's length that lie on the text as the template does,
+licence word on licence word, whatever lines, comment marks or sentences they cross.  A file whose name says so (LICENSE,
+COPYING, ...) is compared as a whole.  Terms are weighted by their rarity among the templates; a term of no template has the
 largest weight, so it only lengthens the vector.  Dot products come from an equi-join of terms with
 the template table, which is fixed and small.  A file without a notice of its own takes the licence of the nearest
 ancestor directory with a licence file: directories, not files, are expanded to their ancestors.
@@ -12,12 +13,15 @@ that sorts first; rows that repeat (id, path, text) get equal results; an empty
 
 from __future__ import annotations
 
+import re
+
 from pyspark.sql import Column, DataFrame, SparkSession, functions as F
 
 from ..plans.staging import Staged
 
 THRESHOLD = 0.7
-TRIGGER = r"(?i)licen[cs]e|copyright|spdx|permission is hereby|redistribution and use|public domain|creative commons|\bcc[ -]by|\bcc0"
+TRIGGER = r"(?i)licen[cs]e|copyright|spdx|permission\W+is\W+hereby|redistribution\W+and\W+use|public\W+domain|creative\W+commons|\bcc\W+by|\bcc0"
+ANCHORS = ("license", "licensed", "copyright", "spdx", "permission", "redistribution", "public", "creative", "cc", "cc0")
 FILE_NAME = r"(?i)(?:^|/)(?:licen[cs]e|copying|notice|unlicense)[^/]*$"
 # fixed values: standard notices of common licences
 TEMPLATES = (
@@ -76,6 +80,22 @@ def template_table(spark: SparkSession, templates: tuple[tuple[str, str], ...] =
     return vectors.join(norm, "template").select("template", "license", "term", (F.col("w") / F.col("norm")).alias("u")), idf, math.log(1 + n)
 
 
+def windows(texts: DataFrame, keys: list[str], templates) -> DataFrame:
+    """(keys, segment, words): the stretches of ``texts`` (keys, words) on which a template would lie with an anchor on its equal."""
+    places = set()
+    for _, t in templates:
+        own = re.findall(r"(?:[^\W\d_]|[0-9])+(?:\.[0-9]+)*", t.lower())
+        at = [i for i, w in enumerate(own) if w in ANCHORS] or range(len(own))
+        places |= {(own[i], i, len(own)) for i in at}
+    listed = F.array(*[F.struct(F.lit(t).alias("term"), F.lit(o).alias("offset"), F.lit(n).alias("n")) for t, o, n in sorted(places)])
+    anchors = texts.sparkSession.range(1, numPartitions=1).select(F.explode(listed).alias("a")).select("a.*")
+    found = texts.select(*keys, "words", F.posexplode("words").alias("p", "term")).where(F.col("term").isin(sorted({t for t, _, _ in places}))).join(
+        F.broadcast(anchors), "term")
+    start = F.greatest(F.col("p") - F.col("offset"), F.lit(0))
+    cut = F.slice("words", start + 1, F.col("p") - F.col("offset") + F.col("n") - start)
+    return found.select(*keys, cut.alias("words")).distinct().select(*keys, F.xxhash64("words").alias("segment"), "words")
+
+
 def _best(segments: DataFrame, spark: SparkSession, templates) -> DataFrame:
     """(row, kind, license, score) of the best template over the segments (row, kind, segment, words) of a row."""
     unit, idf, unknown = template_table(spark, templates)
@@ -99,13 +119,16 @@ def scan_licenses(files: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     marked = rows.select(
         "doc_id", F.regexp_extract("path", r"^(.*)/[^/]*$", 1).alias("dir"), is_file.alias("is_file"),
         F.xxhash64("doc_id", "path", "text").alias("row"),
-        F.when(is_file, F.array(text)).when(text.rlike(TRIGGER), F.array_distinct(lines)).otherwise(F.array().cast("array<string>")).alias("segments"))
+        F.when(is_file, F.array(text)).when(text.rlike(TRIGGER), F.array_distinct(lines)).otherwise(F.array().cast("array<string>")).alias("segments"),
+        F.when(~is_file & text.rlike(TRIGGER), terms(text)).alias("words"))
     kept = Staged(marked, "notices").df
-    segments = kept.where(F.size("segments") > 0).dropDuplicates(["row"]).select(
-        "row", F.when(F.col("is_file"), F.lit("file")).otherwise(F.lit("header")).alias("kind"), F.posexplode("segments").alias("segment", "notice")).select(
-        "row", "kind", "segment", terms(F.col("notice")).alias("words"))
+    once = kept.where((F.size("segments") > 0) | F.col("words").isNotNull()).dropDuplicates(["row"]).withColumn(
+        "kind", F.when(F.col("is_file"), F.lit("file")).otherwise(F.lit("header")))
+    segments = once.select("row", "kind", F.posexplode("segments").alias("segment", "notice")).select(
+        "row", "kind", F.col("segment").cast("bigint").alias("segment"), terms(F.col("notice")).alias("words")).unionByName(
+        windows(once.where("words is not null").select("row", "kind", "words"), ["row", "kind"], templates))
     own = Staged(_best(segments, spark, templates).where(F.col("score") >= threshold), "licences").df
-    judged = kept.drop("segments").join(own.select(F.col("row").alias("__row"), "kind", "license", "score"), F.col("row") == F.col("__row"), "left").drop("__row")
+    judged = kept.drop("segments", "words").join(own.select(F.col("row").alias("__row"), "kind", "license", "score"), F.col("row") == F.col("__row"), "left").drop("__row")
     granted = judged.where("kind = 'file'").groupBy(F.col("dir").alias("at")).agg(
         F.max_by(F.struct("license", "score"), F.struct("score", "row")).alias("grant"))
     # every directory once, with each of its ancestors; the longest one that grants wins

@@ -2,6 +2,7 @@
 
 import random
 import re
+import textwrap
 import zlib
 from collections import Counter, defaultdict
 
@@ -363,6 +364,16 @@ def test_licenses(spark, odd, nothing):
     assert len(rows(licenses.scan_licenses(odd, path_col=None))) == ROWS_IN_ODD and rows(licenses.scan_licenses(nothing)) == []
 
 
+def test_licenses_wrapped_and_embedded(spark):
+    whole = {"GPL-3.0": licenses.TEMPLATES[9][1], "BSD-3-Clause": licenses.TEMPLATES[15][1], "MIT": licenses.TEMPLATES[3][1]}
+    wrap = lambda t, mark: "\n".join(mark + x for x in textwrap.wrap(t, 70))
+    story = "the quick brown fox jumps over lazy dogs while nobody looks at them " * 12
+    data = [(i, f"import something\n\n{wrap(t, mark)}\n\ndef f(): return {i}\n") for i, (t, mark) in enumerate((t, m) for t in whole.values() for m in ("", "# ", " * "))]
+    data += [(20, f"{story}Licensed under the MIT License. {story}"), (21, f"{story}my license story goes on {story}")]
+    got = {r["doc_id"]: (r["license"], r["basis"]) for r in rows(licenses.scan_licenses(spark.createDataFrame(data, "doc_id bigint, text string"), path_col=None))}
+    assert got == {i: (list(whole)[i // 3], "header") for i in range(9)} | {20: ("MIT", "header"), 21: (None, "none")}
+
+
 def test_native_plans(spark, small):
     for df in (pii.extract(small), licenses.scan_licenses(small, path_col=None)):
         plan = df._jdf.queryExecution().toString()
