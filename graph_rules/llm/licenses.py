@@ -2,13 +2,14 @@
 
 Lines with a licence word are notices; so are windows of a template's length that lie on the text as the template does,
 licence word on licence word, whatever lines, comment marks or sentences they cross.  A file whose name says so (LICENSE,
-COPYING, ...) is compared as a whole.  Terms are weighted by their rarity among the templates; a term of no template has the
+COPYING, ...) is compared as a whole and by the same windows, so that a full text is found by its title, its grant or its
+closing notice.  The template with the largest squared cosine times length of its vector wins: an exact short notice
+yields to a longer text that contains it.  Terms are weighted by their rarity among the templates; a term of no template has the
 largest weight, so it only lengthens the vector.  Dot products come from an equi-join of terms with
 the template table, which is fixed and small.  A file without a notice of its own takes the licence of the nearest
 ancestor directory with a licence file: directories, not files, are expanded to their ancestors.
 
-Defined results: null or empty text has no notice; null path lies in no directory; ties go to the licence name
-that sorts first; rows that repeat (id, path, text) get equal results; an empty table gives no rows.
+Defined results: null or empty text has no notice; null path lies in no directory; ties go to the earlier template; rows that repeat (id, path, text) get equal results; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -51,6 +52,24 @@ TEMPLATES = (
     ("CC-BY-NC-4.0", "Licensed under CC BY-NC 4.0."),
     ("CC-BY-NC-4.0", "This work is licensed under a Creative Commons Attribution-NonCommercial 4.0 International License."),
     ("CC0-1.0", "Released under CC0 1.0 Universal, public domain dedication."),
+    # notices and titles of full texts, and conditions that tell variants apart
+    ("GPL-2.0", "This program is free software; you can redistribute it and/or modify it under the terms of the GNU General Public License as published by the Free Software Foundation; either version 2 of the License, or (at your option) any later version."),
+    ("LGPL-3.0", "This library is free software: you can redistribute it and/or modify it under the terms of the GNU Lesser General Public License as published by the Free Software Foundation, either version 3 of the License, or (at your option) any later version."),
+    ("AGPL-3.0", "This program is free software: you can redistribute it and/or modify it under the terms of the GNU Affero General Public License as published by the Free Software Foundation, either version 3 of the License, or (at your option) any later version."),
+    ("MPL-2.0", "This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0. If a copy of the MPL was not distributed with this file, You can obtain one at https://mozilla.org/MPL/2.0/."),
+    ("ISC", "Permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby granted, provided that the above copyright notice and this permission notice appear in all copies."),
+    ("BSD-2-Clause", "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met: 1. Redistributions of source code must retain the above copyright notice, this list of conditions and the following disclaimer. 2. Redistributions in binary form must reproduce the above copyright notice, this list of conditions and the following disclaimer in the documentation and/or other materials provided with the distribution."),
+    ("BSD-3-Clause", "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met: 1. Redistributions of source code must retain the above copyright notice, this list of conditions and the following disclaimer. 2. Redistributions in binary form must reproduce the above copyright notice, this list of conditions and the following disclaimer in the documentation and/or other materials provided with the distribution. 3. Neither the name of the copyright holder nor the names of its contributors may be used to endorse or promote products derived from this software without specific prior written permission."),
+    ("Apache-2.0", "Apache License Version 2.0, January 2004"),
+    ("GPL-2.0", "GNU GENERAL PUBLIC LICENSE Version 2, June 1991"),
+    ("GPL-3.0", "GNU GENERAL PUBLIC LICENSE Version 3, 29 June 2007"),
+    ("LGPL-3.0", "GNU LESSER GENERAL PUBLIC LICENSE Version 3, 29 June 2007"),
+    ("AGPL-3.0", "GNU AFFERO GENERAL PUBLIC LICENSE Version 3, 19 November 2007"),
+    ("MPL-2.0", "Mozilla Public License Version 2.0"),
+    ("CC-BY-4.0", "Creative Commons Attribution 4.0 International Public License"),
+    ("CC-BY-SA-4.0", "Creative Commons Attribution-ShareAlike 4.0 International Public License"),
+    ("CC-BY-NC-4.0", "Creative Commons Attribution-NonCommercial 4.0 International Public License"),
+    ("CC0-1.0", "Creative Commons Legal Code CC0 1.0 Universal"),
 )
 
 
@@ -77,7 +96,7 @@ def template_table(spark: SparkSession, templates: tuple[tuple[str, str], ...] =
         (F.lit(math.log(1 + n)) - F.log(F.count("*"))).alias("idf"))
     vectors = _vectors(listed, ["template", "license"], idf, F.lit(math.log(1 + n)))
     norm = vectors.groupBy("template").agg(F.sqrt(F.sum(F.col("w") * F.col("w"))).alias("norm"))
-    return vectors.join(norm, "template").select("template", "license", "term", (F.col("w") / F.col("norm")).alias("u")), idf, math.log(1 + n)
+    return vectors.join(norm, "template").select("template", "license", "norm", "term", (F.col("w") / F.col("norm")).alias("u")), idf, math.log(1 + n)
 
 
 def windows(texts: DataFrame, keys: list[str], templates) -> DataFrame:
@@ -96,15 +115,16 @@ def windows(texts: DataFrame, keys: list[str], templates) -> DataFrame:
     return found.select(*keys, cut.alias("words")).distinct().select(*keys, F.xxhash64("words").alias("segment"), "words")
 
 
-def _best(segments: DataFrame, spark: SparkSession, templates) -> DataFrame:
-    """(row, kind, license, score) of the best template over the segments (row, kind, segment, words) of a row."""
+def _best(segments: DataFrame, spark: SparkSession, templates, threshold: float) -> DataFrame:
+    """(row, kind, license, score) of the best template that reaches ``threshold`` over the segments (row, kind, segment, words) of a row."""
     unit, idf, unknown = template_table(spark, templates)
     keys = ["row", "kind", "segment"]
     vectors = _vectors(segments, keys, idf, F.lit(unknown))
     norm = vectors.groupBy(*keys).agg(F.sum(F.col("w") * F.col("w")).alias("sq"), F.collect_list(F.struct("term", "w")).alias("v"))
     dots = norm.select(*keys, "sq", F.explode("v").alias("e")).join(F.broadcast(unit), F.col("e.term") == F.col("term")).groupBy(
-        *keys, "template", "license").agg((F.sum(F.col("e.w") * F.col("u")) / F.sqrt(F.first("sq"))).alias("score"))
-    return dots.groupBy("row", "kind").agg(F.max_by("license", F.struct("score", F.expr("-template"))).alias("license"), F.max("score").alias("score"))
+        *keys, "template", "license", "norm").agg((F.sum(F.col("e.w") * F.col("u")) / F.sqrt(F.first("sq"))).alias("score"))
+    best = F.max_by(F.struct("license", "score"), F.struct(F.round(F.col("score") * F.col("score") * F.col("norm"), 9), F.expr("-template"))).alias("best")
+    return dots.where(F.col("score") >= threshold).groupBy("row", "kind").agg(best).select("row", "kind", "best.*")
 
 
 def scan_licenses(files: DataFrame, id_col: str = "doc_id", text_col: str = "text", path_col: str | None = "path",
@@ -120,14 +140,14 @@ def scan_licenses(files: DataFrame, id_col: str = "doc_id", text_col: str = "tex
         "doc_id", F.regexp_extract("path", r"^(.*)/[^/]*$", 1).alias("dir"), is_file.alias("is_file"),
         F.xxhash64("doc_id", "path", "text").alias("row"),
         F.when(is_file, F.array(text)).when(text.rlike(TRIGGER), F.array_distinct(lines)).otherwise(F.array().cast("array<string>")).alias("segments"),
-        F.when(~is_file & text.rlike(TRIGGER), terms(text)).alias("words"))
+        F.when(is_file | text.rlike(TRIGGER), terms(text)).alias("words"))
     kept = Staged(marked, "notices").df
     once = kept.where((F.size("segments") > 0) | F.col("words").isNotNull()).dropDuplicates(["row"]).withColumn(
         "kind", F.when(F.col("is_file"), F.lit("file")).otherwise(F.lit("header")))
     segments = once.select("row", "kind", F.posexplode("segments").alias("segment", "notice")).select(
         "row", "kind", F.col("segment").cast("bigint").alias("segment"), terms(F.col("notice")).alias("words")).unionByName(
         windows(once.where("words is not null").select("row", "kind", "words"), ["row", "kind"], templates))
-    own = Staged(_best(segments, spark, templates).where(F.col("score") >= threshold), "licences").df
+    own = Staged(_best(segments, spark, templates, threshold), "licences").df
     judged = kept.drop("segments", "words").join(own.select(F.col("row").alias("__row"), "kind", "license", "score"), F.col("row") == F.col("__row"), "left").drop("__row")
     granted = judged.where("kind = 'file'").groupBy(F.col("dir").alias("at")).agg(
         F.max_by(F.struct("license", "score"), F.struct("score", "row")).alias("grant"))

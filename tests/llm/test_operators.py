@@ -374,6 +374,44 @@ def test_licenses_wrapped_and_embedded(spark):
     assert got == {i: (list(whole)[i // 3], "header") for i in range(9)} | {20: ("MIT", "header"), 21: (None, "none")}
 
 
+MIT_FILE = """MIT License
+
+Copyright (c) 2021 Some Holder
+
+Permission is hereby granted, free of charge, to any person obtaining a copy
+of this software and associated documentation files (the "Software"), to deal
+in the Software without restriction, including without limitation the rights
+to use, copy, modify, merge, publish, distribute, sublicense, and/or sell
+copies of the Software, and to permit persons to whom the Software is
+furnished to do so, subject to the following conditions:
+
+The above copyright notice and this permission notice shall be included in all
+copies or substantial portions of the Software.
+
+THE SOFTWARE IS PROVIDED "AS IS", WITHOUT WARRANTY OF ANY KIND, EXPRESS OR
+IMPLIED, INCLUDING BUT NOT LIMITED TO THE WARRANTIES OF MERCHANTABILITY,
+FITNESS FOR A PARTICULAR PURPOSE AND NONINFRINGEMENT. IN NO EVENT SHALL THE
+AUTHORS OR COPYRIGHT HOLDERS BE LIABLE FOR ANY CLAIM, DAMAGES OR OTHER
+LIABILITY, WHETHER IN AN ACTION OF CONTRACT, TORT OR OTHERWISE, ARISING FROM,
+OUT OF OR IN CONNECTION WITH THE SOFTWARE OR THE USE OR OTHER DEALINGS IN THE
+SOFTWARE.
+"""
+MPL_NOTICE = """This Source Code Form is subject to the terms of the Mozilla Public
+License, v. 2.0. If a copy of the MPL was not distributed with this
+file, You can obtain one at https://mozilla.org/MPL/2.0/.
+"""
+
+
+def test_licenses_of_whole_files(spark):
+    disclaimer = MIT_FILE[MIT_FILE.index("THE SOFTWARE IS"):]
+    bsd = {k: f"Copyright (c) 2020, Some Holder\nAll rights reserved.\n\n{t}\n\n{disclaimer}" for k, t in licenses.TEMPLATES if k.startswith("BSD") and "disclaimer" in t}
+    bsd["BSD-3-Clause"] = bsd["BSD-3-Clause"].replace("copyright holder nor", "University of Somewhere nor")
+    files = {"MIT": MIT_FILE, "MPL-2.0": MPL_NOTICE, **bsd}
+    data = [(10 * i + j, t, f"/p{i}/{n}") for i, body in enumerate(files.values()) for j, (n, t) in enumerate((("LICENSE", body), ("a/b.txt", "plain words")))]
+    got = {r["doc_id"]: (r["license"], r["basis"]) for r in rows(licenses.scan_licenses(spark.createDataFrame(data, "doc_id bigint, text string, path string")))}
+    assert got == {10 * i + j: (k, ("file", "inherited")[j]) for i, k in enumerate(files) for j in (0, 1)} and len(files) == 4
+
+
 def test_native_plans(spark, small):
     for df in (pii.extract(small), licenses.scan_licenses(small, path_col=None)):
         plan = df._jdf.queryExecution().toString()
