@@ -2,12 +2,15 @@
 
 Iterative operators write each round as Parquet below the folder that the cluster
 names in ``spark.checkpoint.dir``, so that a lost executor never costs more than the
-running stage.  Nothing here touches a machine-local folder unless that setting is unset.
+running stage.  Where the setting is unset, a session on one machine uses a local folder; a session on a cluster is refused,
+because its machines share no such folder.
 """
 
 from __future__ import annotations
 
 import uuid
+from collections.abc import Iterator
+from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, SparkSession
 
@@ -15,8 +18,11 @@ _FALLBACK = "/tmp/graph-rules-checkpoints"
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The shared folder named by the session; a local one only where none is named."""
-    return (spark.conf.get("spark.checkpoint.dir", None) or _FALLBACK).rstrip("/")
+    """The shared folder named by the session; a local one only where none is named and the session runs on one machine."""
+    named = spark.conf.get("spark.checkpoint.dir", None)
+    if not named and not spark.conf.get("spark.master", "local").startswith("local"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that all machines share")
+    return (named or _FALLBACK).rstrip("/")
 
 
 def _path(spark: SparkSession, text: str):
@@ -24,6 +30,20 @@ def _path(spark: SparkSession, text: str):
     return path, path.getFileSystem(spark._jsc.hadoopConfiguration())
 
 
+_scopes: list[list[Staged]] = []
+
+
+@contextmanager
+def scope() -> Iterator[None]:
+    """Drops, at its end, every table that was staged inside and not taken out with ``keep``."""
+    _scopes.append([])
+    try:
+        yield
+    finally:
+        for table in _scopes.pop():
+            table.drop()
+
+
 class Staged:
     """A written table: ``df`` reads it, ``drop()`` deletes it, session end deletes what is left."""
 
@@ -34,12 +54,26 @@ class Staged:
         path, fs = _path(self.spark, self.path)
         fs.deleteOnExit(path)
         self.df = self.spark.read.schema(df.schema).parquet(self.path)
+        if _scopes:
+            _scopes[-1].append(self)
+
+    def keep(self) -> Staged:
+        """Leaves the table to the next scope outwards."""
+        for i, held in enumerate(_scopes):
+            if self in held:
+                held.remove(self)
+                if i:
+                    _scopes[i - 1].append(self)
+        return self
 
     def bytes(self) -> int:
         path, fs = _path(self.spark, self.path)
         return fs.getContentSummary(path).getLength()
 
     def drop(self) -> None:
+        for held in _scopes:
+            if self in held:
+                held.remove(self)
         path, fs = _path(self.spark, self.path)
         fs.delete(path, True)
 
