@@ -1,21 +1,24 @@
 """Quality rules: two fixed rules, and robust multivariate outliers per language and source.
 
-Counts of each text become a vector of transformed ratios.  For each (language, source) the minimum
-covariance determinant estimate is found by concentration steps over all rows: distances under the
-current estimate go into fine bins, moments are summed per group and bin, and the bins that hold the
-nearest share of rows give the next estimate.  Sums combine before the shuffle, so a group of any size
-never meets in one task.  Each group starts from medians and from classical moments and keeps the
-smaller determinant.  Groups with few rows use the estimate of their language, then of all rows.
-A text is rejected when its Mahalanobis distance lies beyond the cut, in whatever direction.  The cut is the
-0.999 quantile of chi-square with six degrees of freedom.  A ratio of few words or lines scatters by chance: before the
-distance is taken, each deviation is shrunk by the share that this scatter has in the smallest spread plus scatter.
-
-Defined results: null text has no words and fails the base rules; null language or source is a group of
-its own; repeated rows count each; an empty table gives no rows.
+Counts of each text become a vector of transformed ratios.  A ratio of few words or lines scatters by chance, and by how much follows
+from the counts alone (``noise``); so the spread of a row is the scatter of its group plus its own sampling noise.  That also settles
+directions in which most texts of a group are constant: they keep the noise and nothing else, no floor is set by hand.
+
+For each group the minimum covariance determinant estimate is found by concentration steps over all rows until the determinant
+settles: distances go into fine bins, moments are summed per group and bin, and the bins that hold the nearest ``SHARE`` of the rows
+give the next estimate, scaled to be consistent for normal data.  Sums combine before the shuffle, so a group of any size never meets
+in one task.  Each group starts from medians and from classical moments and keeps the smaller determinant; one reweighting step over
+the rows within the 0.975 quantile follows.  A (language, source) with few rows uses the estimate of its language, then of all rows; rows
+count for a wider group only where some row needs it.  A text is rejected when its squared Mahalanobis distance exceeds the 0.999 quantile of chi-square.
+
+Defined results: null or empty text has no words and fails the base rules; very long texts are counted whole; null language or source is a
+group of its own; repeated rows count each; equal determinants take the medians' start; an empty table gives no rows; other columns of
+the input are ignored, carried ones keep their names and values.
 """
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 
 import numpy as np
@@ -26,16 +29,34 @@ from ..plans.staging import Staged
 from .text_stats import text_counts
 
 MIN_WORDS, MAX_REPEAT_PERCENT = 10, 20
-SHARE, STEPS, MIN_GROUP = 0.75, 4, 200
-#: Smallest spread that counts for each ratio: a group of nearly constant texts does not reject small changes.
-FLOOR = (0.08, 0.08, 0.06, 0.08, 0.06, 0.06)
-#: 0.999 quantile of chi-square with as many degrees of freedom as ratios.
-CUT = 22.458
+SHARE, MAX_STEPS, SETTLED, MIN_GROUP = 0.75, 30, 1e-4, 200
 NAMES = ("symbols", "length", "repeats", "marks", "upper", "lines")
 _P = len(NAMES)
 _BINS = 24.0
 
 
+def chi2_cdf(x: float, dof: int) -> float:
+    """Chi-square distribution function for an even number of degrees of freedom."""
+    y = x / 2
+    return 1 - math.exp(-y) * sum(y**k / math.factorial(k) for k in range(dof // 2))
+
+
+def chi2_quantile(share: float, dof: int) -> float:
+    lo, hi = 0.0, 1000.0
+    for _ in range(200):
+        mid = (lo + hi) / 2
+        lo, hi = (mid, hi) if chi2_cdf(mid, dof) < share else (lo, mid)
+    return lo
+
+
+def consistency(share: float) -> float:
+    """Factor that undoes the spread lost by keeping the nearest ``share`` of normal rows."""
+    return share / chi2_cdf(chi2_quantile(share, _P), _P + 2) if share < 1 else 1.0
+
+
+CUT, REWEIGHT = chi2_quantile(0.999, _P), chi2_quantile(0.975, _P)
+
+
 def vector() -> list[Column]:
     """Transformed ratios; square roots steady shares, the logarithm steadies the word length."""
     words = F.greatest(F.col("n_words"), F.lit(1))
@@ -50,24 +71,28 @@ def vector() -> list[Column]:
     ]
 
 
-def shrinkage() -> list[Column]:
-    """Factors of the deviations: smallest spread against the sampling variance of a ratio; a repeat comes as five words."""
+def noise() -> list[Column]:
+    """Sampling variance of each ratio: the square root of a share of m independent units scatters by 1/(4m) whatever the share.
+
+    A repeat is one unit of ten words, two windows of five; the length of a word scatters by half its mean.
+    """
     words = F.greatest(F.col("n_words"), F.lit(1))
     chars = F.greatest(F.col("word_chars"), F.lit(1))
-    variance = [0.25 / chars, 0.09 / words, 1.25 / words, 0.25 / words, 0.25 / chars, 0.25 / F.greatest(F.col("n_lines"), F.lit(1))]
-    return [F.sqrt(F.lit(f * f) / (f * f + v)) for f, v in zip(FLOOR, variance, strict=True)]
+    return [0.25 / chars, 0.0625 / words, 2.5 / words, 0.25 / words, 0.25 / chars, 0.25 / F.greatest(F.col("n_lines"), F.lit(1))]
 
 
-def _invert(center: np.ndarray, cov: np.ndarray) -> tuple[list, list, float]:
-    cov = cov + np.diag(np.square(FLOOR))
-    return center.tolist(), np.linalg.inv(cov).ravel().tolist(), float(np.linalg.slogdet(cov)[1])
+_MODEL = "grp string, start int, n bigint, center array<double>, scatter array<double>, noise array<double>, precision array<double>, logdet double"
+_XS, _VS = [f"x{i}" for i in range(_P)], [f"v{i}" for i in range(_P)]
 
 
-_MODEL = "grp string, start int, n bigint, center array<double>, precision array<double>, logdet double"
+def _row(grp, start: int, n: int, center: np.ndarray, scatter: np.ndarray, noise_: np.ndarray) -> tuple:
+    whole = scatter + np.diag(noise_)
+    return (grp, start, n, center.tolist(), scatter.ravel().tolist(), list(noise_), np.linalg.inv(whole).ravel().tolist(), float(np.linalg.slogdet(whole)[1]))
 
 
-def _distance(shrunk: bool = False) -> Column:
-    d = [(F.col(f"x{i}") - F.col("center")[i]) * (F.col(f"w{i}") if shrunk else 1) for i in range(_P)]
+def _distance() -> Column:
+    """Squared distance under the model in the row, with the group's usual noise."""
+    d = [F.col(f"x{i}") - F.col("center")[i] for i in range(_P)]
     total = F.lit(0.0)
     for i in range(_P):
         for j in range(i, _P):
@@ -75,8 +100,27 @@ def _distance(shrunk: bool = False) -> Column:
     return F.greatest(total, F.lit(0.0))
 
 
+def squared_distances(center: np.ndarray, scatter: np.ndarray, x: np.ndarray, v: np.ndarray) -> np.ndarray:
+    """Squared distance of each row under its group's scatter and its own noise."""
+    d = x - center
+    return np.einsum("ij,ij->i", d, np.linalg.solve(scatter.reshape(-1, _P, _P) + v[:, :, None] * np.eye(_P), d[:, :, None])[:, :, 0])
+
+
+def own_distance() -> Column:
+    """``squared_distances`` as a column; not a number without a model."""
+
+    @F.pandas_udf("double")
+    def run(*columns: pd.Series) -> pd.Series:
+        out, known = np.full(len(columns[0]), np.nan), columns[0].notna().to_numpy()
+        if known.any():
+            out[known] = squared_distances(*(np.stack(c[known].to_numpy()) for c in columns))
+        return pd.Series(out)
+
+    return run("center", "scatter", F.array(*_XS), F.array(*_VS))
+
+
 def _moments(rows: DataFrame, *keys: str) -> DataFrame:
-    sums = [F.sum(f"x{i}").alias(f"s{i}") for i in range(_P)]
+    sums = [F.sum(x).alias(f"s{i}") for i, x in enumerate(_XS)]
     sums += [F.sum(F.col(f"x{i}") * F.col(f"x{j}")).alias(f"q{i}_{j}") for i in range(_P) for j in range(i, _P)]
     return rows.groupBy(*keys).agg(F.count("*").alias("n"), *sums)
 
@@ -88,6 +132,7 @@ def _estimate(pdf: pd.DataFrame) -> tuple[int, np.ndarray, np.ndarray]:
     for i in range(_P):
         for j in range(i, _P):
             cov[i, j] = cov[j, i] = pdf[f"q{i}_{j}"].sum() / n - mean[i] * mean[j]
+    np.fill_diagonal(cov, np.maximum(np.diag(cov), 0))
     return n, mean, cov
 
 
@@ -97,74 +142,85 @@ def _concentrate(pdf: pd.DataFrame) -> pd.DataFrame:
     total = int(pdf["n"].sum())
     keep = pdf["n"].cumsum() - pdf["n"] < SHARE * total  # whole bins until the share is reached
     n, mean, cov = _estimate(pdf[keep])
-    share = min(max(n / total, 0.05), 1.0)
-    factor = {True: 1.0, False: 1.0 / max(share - 0.35 * (1 - share), 0.3)}[share >= 0.999]  # spread lost by cutting the tails
-    center, precision, logdet = _invert(mean, cov * factor)
-    return pd.DataFrame([(pdf["grp"].iloc[0], int(pdf["start"].iloc[0]), total, center, precision, logdet)],
-                        columns=["grp", "start", "n", "center", "precision", "logdet"])
+    first = pdf.iloc[0]
+    return pd.DataFrame([_row(first["grp"], int(first["start"]), total, mean, consistency(n / total) * cov, np.array(first["noise"]))],
+                        columns=["grp", "start", "n", "center", "scatter", "noise", "precision", "logdet"])
 
 
 def _first(rows: DataFrame) -> DataFrame:
-    """Two starts a group: medians with absolute deviations, and the classical moments."""
-    middle = rows.groupBy("grp").agg(F.count("*").alias("n"), *[F.percentile_approx(f"x{i}", [0.25, 0.5, 0.75], 1000).alias(f"p{i}") for i in range(_P)])
-
-    def medians(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for pdf in batches:
-            out = []
-            for _, r in pdf.iterrows():
-                q = np.array([r[f"p{i}"] for i in range(_P)], float)
-                out.append((r["grp"], 0, int(r["n"]), *_invert(q[:, 1], np.diag(np.square((q[:, 2] - q[:, 0]) / 1.349)))))
-            yield pd.DataFrame(out, columns=["grp", "start", "n", "center", "precision", "logdet"])
+    """Two starts a group: medians with quartile spreads, and the classical moments."""
+    middle = rows.groupBy("grp").agg(*[F.percentile_approx(x, [0.25, 0.5, 0.75], 1000).alias(f"p{i}") for i, x in enumerate(_XS)],
+                                     F.array(*[F.percentile_approx(v, 0.5, 1000) for v in _VS]).alias("noise"))
 
-    def classical(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def starts(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for pdf in batches:
             out = []
             for k in range(len(pdf)):
+                r = pdf.iloc[k]
+                quart, usual = np.array([r[f"p{i}"] for i in range(_P)], float), np.array(r["noise"], float)
                 n, mean, cov = _estimate(pdf.iloc[k: k + 1])
-                out.append((pdf["grp"].iloc[k], 1, n, *_invert(mean, cov)))
-            yield pd.DataFrame(out, columns=["grp", "start", "n", "center", "precision", "logdet"])
+                out += [_row(r["grp"], 0, n, quart[:, 1], np.diag(np.square((quart[:, 2] - quart[:, 0]) / 1.349)), usual), _row(r["grp"], 1, n, mean, cov, usual)]
+            yield pd.DataFrame(out, columns=["grp", "start", "n", "center", "scatter", "noise", "precision", "logdet"])
 
-    return middle.mapInPandas(medians, _MODEL).unionByName(_moments(rows, "grp").mapInPandas(classical, _MODEL))
+    return middle.join(_moments(rows, "grp"), "grp").mapInPandas(starts, _MODEL)
 
 
-def robust_models(rows: DataFrame, steps: int = STEPS) -> Staged:
-    """(grp, n, center, precision, logdet) of each group of ``rows`` (grp, x0..)."""
+def robust_models(rows: DataFrame, max_steps: int = MAX_STEPS) -> Staged:
+    """(grp, center, scatter) of each group of ``rows`` (grp, x0.., v0..); the determinant falls from step to step, so ``max_steps`` is a stop that settled data never reach."""
     models = Staged(_first(rows), "mcd")
-    for _ in range(steps):
-        binned = rows.join(models.df.select("grp", "start", "center", "precision"), "grp").select(
-            "grp", "start", *[f"x{i}" for i in range(_P)], F.floor(F.log1p(_distance()) * _BINS).cast("int").alias("bin"))
-        new = Staged(_moments(binned, "grp", "start", "bin").groupBy("grp", "start").applyInPandas(_concentrate, _MODEL), "mcd")
+    for _ in range(max_steps):
+        binned = rows.join(models.df.select("grp", "start", "center", "precision", "noise"), "grp").select(
+            "grp", "start", "noise", *_XS, F.floor(F.log1p(_distance()) * _BINS).cast("int").alias("bin"))
+        new = Staged(_moments(binned, "grp", "start", "noise", "bin").groupBy("grp", "start").applyInPandas(_concentrate, _MODEL), "mcd")
+        moved = new.df.select("grp", "start", "logdet").join(models.df.select("grp", "start", F.col("logdet").alias("was")), ["grp", "start"]).agg(
+            F.max(F.col("was") - F.col("logdet")).alias("d")).first()["d"]
         models.drop()
         models = new
-    best = Staged(models.df.groupBy("grp").agg(F.min_by(F.struct("n", "center", "precision", "logdet"), F.struct("logdet", "start")).alias("m")).select("grp", "m.*"), "mcd-best")
+        if moved is None or moved < SETTLED:
+            break
+    best = Staged(models.df.groupBy("grp").agg(F.min_by(F.struct("center", "scatter", "noise"), F.struct("logdet", "start")).alias("m")).select("grp", "m.*"), "mcd-best")
     models.drop()
-    return best
+    near = rows.join(best.df, "grp").where(own_distance() <= REWEIGHT)
+
+    def rescaled(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for pdf in batches:
+            out = []
+            for k in range(len(pdf)):
+                _, mean, cov = _estimate(pdf.iloc[k: k + 1])
+                out.append((pdf["grp"].iloc[k], mean.tolist(), (consistency(0.975) * cov).ravel().tolist()))
+            yield pd.DataFrame(out, columns=["grp", "center", "scatter"])
+
+    out = Staged(_moments(near, "grp").mapInPandas(rescaled, "grp string, center array<double>, scatter array<double>"), "mcd-reweighted")
+    best.drop()
+    return out
 
 
 def apply_quality_rules(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang",
                         source_col: str = "source", carry: tuple[str, ...] = (), cut: float = CUT, min_group: int = MIN_GROUP) -> DataFrame:
-    """(doc_id, carried columns, five base counts, base_failed, distance, kept) of every row."""
-    named = docs.select(F.col(f"`{id_col}`").alias("doc_id"), *[F.col(f"`{c}`") for c in carry], F.col(f"`{text_col}`").alias("__t"),
+    """(doc_id, carried columns, five base counts, base_failed, distance, kept) of every row; no row leaves the task that counted it but for slim statistics."""
+    held = {c: f"__c{i}" for i, c in enumerate(carry)}
+    named = docs.select(F.col(f"`{id_col}`").alias("doc_id"), *[F.col(f"`{c}`").alias(h) for c, h in held.items()], F.col(f"`{text_col}`").alias("__t"),
                         F.col(f"`{lang_col}`").cast("string").alias("__lang"), F.col(f"`{source_col}`").cast("string").alias("__source"))
-    counted = text_counts(named, "doc_id", "__t", (*carry, "__lang", "__source"))
+    counted = text_counts(named, "doc_id", "__t", (*held.values(), "__lang", "__source"))
     failed = (F.col("n_words") < MIN_WORDS) | (F.lit(100) * F.col("n_repeat_words") > F.lit(MAX_REPEAT_PERCENT) * F.col("n_words"))
     tag = lambda c: F.coalesce(F.concat(F.lit("="), F.col(c)), F.lit("null"))
     base = Staged(counted.select(
-        "doc_id", *carry, "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", failed.alias("base_failed"),
-        tag("__lang").alias("g1"), F.concat_ws("\x1f", tag("__lang"), tag("__source")).alias("g2"), *[x.alias(f"x{i}") for i, x in enumerate(vector())],
-        *[w.alias(f"w{i}") for i, w in enumerate(shrinkage())]), "counts")
+        "doc_id", *held.values(), "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", failed.alias("base_failed"),
+        F.concat(F.lit("L"), tag("__lang")).alias("g1"), F.concat(F.lit("S"), F.concat_ws("\x1f", tag("__lang"), tag("__source"))).alias("g2"),
+        *[x.alias(n) for n, x in zip(_XS, vector(), strict=True)], *[v.alias(n) for n, v in zip(_VS, noise(), strict=True)]), "counts")
+    # which estimate a row uses, and which wider groups it therefore counts for
     good = base.df.where("not base_failed")
-    xs = [f"x{i}" for i in range(_P)]
-    # a row counts for its source, for its language and for all rows
-    levels = F.array(F.lit(""), F.concat(F.lit("L"), F.col("g1")), F.concat(F.lit("S"), F.col("g2")))
-    spread = good.select(F.explode(levels).alias("grp"), *xs)
-    models = robust_models(spread).df
-    usable = models.where((F.col("n") >= min_group) | (F.col("grp") == ""))
-    pick = lambda kind, cond: usable.where(cond).select(F.expr(f"substring(grp, 2)").alias(kind), F.struct("center", "precision").alias(f"m_{kind}"))  # noqa: E731, F541
-    top = usable.where("grp = ''").select(F.struct("center", "precision").alias("m_all"))
-    out = base.df.join(pick("g2", F.col("grp").startswith("S")), "g2", "left").join(pick("g1", F.col("grp").startswith("L")), "g1", "left").join(
-        F.broadcast(top), F.lit(True), "left")  # one row
-    out = out.withColumn("m", F.coalesce("m_g2", "m_g1", "m_all")).withColumn("center", F.col("m.center")).withColumn("precision", F.col("m.precision"))
-    return out.withColumn("distance", _distance(shrunk=True)).select(
-        "doc_id", *carry, "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "distance",
+    per = good.groupBy("g1", "g2").agg(F.count("*").alias("n"))
+    wide = per.groupBy("g1").agg(F.sum("n").alias("n1"), F.bool_or(F.col("n") < min_group).alias("thin"))
+    sized = Staged(per.join(wide, "g1").select("g1", "g2", "n", F.col("thin").alias("thin"), "n1"), "group-sizes")
+    lost = not sized.df.where((F.col("n") < min_group) & (F.col("n1") < min_group)).isEmpty()
+    use = sized.df.select(F.col("g2").alias("__g2"), F.when(F.col("n") >= min_group, F.col("g2")).when(F.col("n1") >= min_group, F.col("g1")).otherwise(F.lit("")).alias("use"),
+                          F.array_compact(F.array(F.when(F.col("n") >= min_group, F.col("g2")), F.when(F.col("thin") & (F.col("n1") >= min_group), F.col("g1")),
+                                                  F.lit("") if lost else F.lit(None).cast("string"))).alias("groups"))
+    spread = good.join(use, F.col("g2") == F.col("__g2")).select(F.explode("groups").alias("grp"), *_XS, *_VS)
+    models = robust_models(spread)
+    out = base.df.join(use.select("__g2", "use"), F.col("g2") == F.col("__g2"), "left").join(models.df, F.col("use") == F.col("grp"), "left")
+    out = out.withColumn("distance", F.when(~F.col("base_failed"), F.nanvl(own_distance(), F.lit(None).cast("double"))))
+    return out.select(
+        "doc_id", *[F.col(h).alias(c) for c, h in held.items()], "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "distance",
         (~F.col("base_failed") & ~F.coalesce(F.col("distance") > cut, F.lit(False))).alias("kept"))
