@@ -61,7 +61,8 @@ def op9_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = pii.extract(_table(spark, sf_dir, "documents"))
     return found.select("doc_id", *[pii.count_of(F.col("base"), k).alias(f"n_{k}") for k in pii.KINDS],
                         F.sha2(pii.written(F.col("base")), 256).alias("base_sha256"),
-                        pii.written(F.array_sort(F.array_union("base", "added"))).alias("spans"))
+                        pii.written(F.array_sort(F.array_union("base", "added"))).alias("spans"),
+                        F.size(F.array_union("base", "added")).cast("bigint").alias("n_spans"))
 
 
 def op10_licenses(spark: SparkSession, sf_dir: str) -> DataFrame:
