@@ -7,8 +7,11 @@ best-fit, longest first, again in bulk.  The plan says for each length which ran
 size does not depend on the number of documents; pieces get their rank by counts of (task, length)
 and look up their place.
 
-A document is its token ids and then ``end_id``; null text is empty.  Only documents longer than
-``capacity`` are cut; the short piece, if any, comes first.  Repeated rows are packed each.
+Every length is tried as the third of a triple, so a complement that the counts allow is never missed.
+
+A document is its token ids and then ``end_id``.  Defined results: null or empty text is one piece of ``end_id``; only documents longer than
+``capacity`` are cut, however long, and the short piece, if any, comes first; repeated rows are packed each; pieces of one length are
+interchangeable, their ranks follow task and arrival; an empty table gives no rows; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -141,7 +144,7 @@ class Plan:
 
     def _pair(self, n: int, gap: int, third: tuple[int, ...] = ()) -> tuple[int, int] | None:
         a = np.arange(gap - 1, (gap - 1) // 2, -1)
-        for x in a[(self.left[a] > 0) & (self.left[gap - a] > 0)][:8]:
+        for x in a[(self.left[a] > 0) & (self.left[gap - a] > 0)]:
             if self._has(n, int(x), gap - int(x), *third):
                 return int(x), gap - int(x)
         return None
@@ -159,7 +162,7 @@ class Plan:
                 there = (self.left > 0).astype(np.float64)
                 self._pairs = np.rint(np.convolve(there, there)[: self.capacity + 1]) > 0
             a = np.arange(gap - 2, 0, -1)
-            for x in a[(self.left[a] > 0) & self._pairs[gap - a]][:8]:
+            for x in a[(self.left[a] > 0) & self._pairs[gap - a]]:
                 if pair := self._pair(n, gap - int(x), (int(x),)):
                     return int(x), *pair
         return None
