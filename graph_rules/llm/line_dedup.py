@@ -5,10 +5,11 @@ to distinct 64-bit hashes with a seen-again flag; the hash space is cut into sli
 of hashes, and one task per slice feeds its pair of filters.  Only the second filters leave that
 step.  If they fit ``FILTER_BYTES`` together, they are broadcast and probe every line where it is;
 otherwise the seen-again hashes stay a table and probe by a semi-join.  Only suspected lines are
-shuffled, counted exactly by full text, and the largest document id that holds a line keeps it.
+shuffled, counted exactly by full text, and the largest document id that holds a line keeps it.  Confirmed
+lines with their keepers are broadcast below ``TABLE_BYTES`` and each text is rewritten where it is; a larger table is joined in salted parts.
 
 Defined results: a line's key is the line without ``[\\x20\\x09-\\x0D]`` at both ends and A-Z lower-cased.
-Null or empty text: one empty line, kept, text "".  A null id counts as a document below all others.
+Null or empty text: one empty line, kept, text "".  Very long texts are split whole; an empty table gives no rows; columns called n_lines or n_dropped are replaced, others keep their names.  A null id counts as a document below all others.
 Rows that repeat an id are one document: they keep or lose a line together.
 """
 
@@ -23,12 +24,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 
 from ..plans.staging import Staged
+from .columns import fresh
 from .words import mix
 
 MIN_CHARS, MIN_DOCS = 40, 5
-SLICE_HASHES, FILTER_BYTES = 4_000_000, 64 << 20
+SLICE_HASHES, FILTER_BYTES, TABLE_BYTES, SALTS = 4_000_000, 64 << 20, 16 << 20, 64
 _UPPER, _LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 _SPACES = " \t\n\x0b\f\r"
+_TABLE = str.maketrans(_UPPER, _LOWER)
 _U = np.uint64
 
 
@@ -118,6 +121,13 @@ def _filters(lines: DataFrame, n_slices: int) -> DataFrame:
         merge, "slice int, bits bigint, data binary, hits array<bigint>")
 
 
+def _without(text: str, gone, min_chars: int) -> tuple[str, int, int]:
+    """The text without the lines whose key is ``gone``, its lines before, and how many went."""
+    rows = text.split("\n")
+    kept = [x for x in rows if len(x) < min_chars or len(k := x.strip(_SPACES).translate(_TABLE)) < min_chars or not gone(k)]
+    return "\n".join(kept) if len(kept) < len(rows) else text, len(rows), len(rows) - len(kept)
+
+
 def repeated_lines(docs: DataFrame, min_chars: int = MIN_CHARS, min_docs: int = MIN_DOCS, filter_bytes: int = FILTER_BYTES,
                    slice_hashes: int = SLICE_HASHES) -> tuple[Staged, DataFrame]:
     """The suspected lines (doc_id, key), staged, and the confirmed keys (key, keeper)."""
@@ -152,31 +162,43 @@ def repeated_lines(docs: DataFrame, min_chars: int = MIN_CHARS, min_docs: int =
     return suspects, confirmed
 
 
-def drop_repeated_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_chars: int = MIN_CHARS,
-                        min_docs: int = MIN_DOCS, filter_bytes: int = FILTER_BYTES, slice_hashes: int = SLICE_HASHES) -> DataFrame:
+def drop_repeated_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_chars: int = MIN_CHARS, min_docs: int = MIN_DOCS,
+                        filter_bytes: int = FILTER_BYTES, slice_hashes: int = SLICE_HASHES, table_bytes: int = TABLE_BYTES) -> DataFrame:
     """``docs`` with ``text_col`` rewritten, and n_lines, n_dropped beside it (they replace columns of these names)."""
-    base = docs.select(F.col(id_col).alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
+    base = docs.select(F.col(f"`{id_col}`").alias("doc_id"), F.coalesce(F.col(f"`{text_col}`"), F.lit("")).alias("text"))
     suspects, confirmed = repeated_lines(base, min_chars, min_docs, filter_bytes, slice_hashes)
-    lost = suspects.df.join(confirmed, "key").where(~F.col("doc_id").eqNullSafe(F.col("keeper")))
-    drops = Staged(lost.groupBy("doc_id").agg(F.collect_set("key").alias("__drop")), "dropped-lines")
-    suspects.drop()
-    names = [c for c in docs.columns if c not in ("n_lines", "n_dropped")]
-    joined = docs.select(*[F.col(f"`{c}`") for c in names]).join(
-        drops.df.withColumnRenamed("doc_id", "__id"), F.col(f"`{id_col}`").eqNullSafe(F.col("__id")), "left")
-
-    @F.pandas_udf("struct<text string, n_lines bigint, n_dropped bigint>")
-    def rewrite(text: pd.Series, drop: pd.Series) -> pd.DataFrame:
-        out = []
-        table = str.maketrans(_UPPER, _LOWER)
-        for t, d in zip(text, drop, strict=True):
-            if d is None or not len(d):
-                out.append((t, t.count("\n") + 1, 0))
-                continue
-            gone, rows = set(d), t.split("\n")
-            kept = [x for x in rows if x.strip(_SPACES).translate(table) not in gone]
-            out.append(("\n".join(kept), len(rows), len(rows) - len(kept)))
-        return pd.DataFrame(out, columns=["text", "n_lines", "n_dropped"])
-
-    new = joined.withColumn("__new", rewrite(F.coalesce(F.col(f"`{text_col}`"), F.lit("")), F.col("__drop")))
-    return new.select(*[F.col("__new.text").alias(c) if c == text_col else F.col(f"`{c}`") for c in names],
-                      F.col("__new.n_lines").alias("n_lines"), F.col("__new.n_dropped").alias("n_dropped"))
+    table = Staged(confirmed, "confirmed-lines")
+    names = [c for c in docs.columns if c.lower() not in ("n_lines", "n_dropped")]
+    own, drop, new = fresh(docs, "__id", "__drop", "__new")
+    size = table.df.agg(F.coalesce(F.sum(F.octet_length("key") + 16), F.lit(0)).alias("b")).first()["b"]
+    text, given = F.coalesce(F.col(f"`{text_col}`"), F.lit("")), F.col(f"`{id_col}`")
+    if size <= table_bytes:  # no text leaves its task
+        shipped = docs.sparkSession.sparkContext.broadcast({r["key"]: r["keeper"] for r in table.df.toLocalIterator()})
+
+        @F.pandas_udf("struct<text string, n_lines bigint, n_dropped bigint>")
+        def rewrite(ids: pd.Series, text: pd.Series) -> pd.DataFrame:
+            keepers, out = shipped.value, []
+            for i, t in zip(ids, text, strict=True):
+                i = None if pd.isna(i) else int(i)
+                out.append(_without(t, lambda k, i=i: k in keepers and keepers[k] != i, min_chars))
+            return pd.DataFrame(out, columns=["text", "n_lines", "n_dropped"])
+
+        done = docs.select(*[F.col(f"`{c}`") for c in names]).withColumn(new, rewrite(given.cast("bigint").cast("string"), text))
+        suspects.drop()
+    else:  # keys in salted parts: a line that a third of the documents hold is spread over tasks
+        salt = F.pmod(F.xxhash64("doc_id"), F.lit(SALTS))
+        spread = table.df.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).cast("bigint"))
+        lost = suspects.df.withColumn("salt", salt.cast("bigint")).join(spread, ["key", "salt"]).where(~F.col("doc_id").eqNullSafe(F.col("keeper")))
+        drops = Staged(lost.groupBy("doc_id").agg(F.collect_set("key").alias(drop)), "dropped-lines")
+        suspects.drop()
+        table.drop()
+        joined = docs.select(*[F.col(f"`{c}`") for c in names]).join(drops.df.withColumnRenamed("doc_id", own), given.eqNullSafe(F.col(own)), "left")
+
+        @F.pandas_udf("struct<text string, n_lines bigint, n_dropped bigint>")
+        def rewrite(text: pd.Series, gone: pd.Series) -> pd.DataFrame:
+            out = [(t, t.count("\n") + 1, 0) if g is None or not len(g) else _without(t, set(g).__contains__, min_chars) for t, g in zip(text, gone, strict=True)]
+            return pd.DataFrame(out, columns=["text", "n_lines", "n_dropped"])
+
+        done = joined.withColumn(new, rewrite(text, F.col(drop)))
+    return done.select(*[F.col(f"{new}.text").alias(c) if c == text_col else F.col(f"`{c}`") for c in names],
+                       F.col(f"{new}.n_lines").alias("n_lines"), F.col(f"{new}.n_dropped").alias("n_dropped"))
