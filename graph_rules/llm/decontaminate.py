@@ -10,7 +10,8 @@ lookup; nothing contained is lost.  Candidates are verified on exact shingle set
 The items are a stated query set: they are shipped to the tasks in blocks of bounded bytes and each block
 makes one pass over the documents.
 
-Defined results: null or wordless items and documents match nothing; repeated rows each give their
+Defined results: null or wordless items and documents match nothing; very long texts are searched whole; an empty table on either
+side gives no rows; a document gives a row for each item that it holds; other columns are ignored; repeated rows each give their
 row; equal (item_id, text) rows of the items count once.
 """
 
@@ -21,6 +22,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+from pyspark import Broadcast
 from pyspark.sql import DataFrame, functions as F
 
 from .words import chunks, shingle_hashes
@@ -98,23 +100,26 @@ class ItemIndex:
                             yield chunk.lo + int(r), int(i), len(full), both
 
 
+def item_blocks(items: DataFrame, item_id: str = "item_id", item_text: str = "text", width: int = WIDTH, percent: int = PERCENT,
+                block_bytes: int = BLOCK_BYTES) -> Iterator[Broadcast]:
+    """Broadcast indexes of the items, of bounded bytes each."""
+    items = items.select(F.col(f"`{item_id}`").cast("bigint").alias("item_id"), F.col(f"`{item_text}`").alias("text")).where("text is not null").distinct()
+    total = items.agg(F.coalesce(F.sum(F.octet_length("text") + 16), F.lit(0)).alias("b")).first()["b"]
+    n_blocks = max(1, math.ceil(total / block_bytes))
+    for block in range(n_blocks):
+        rows = items.where(F.pmod(F.xxhash64("item_id", "text"), F.lit(n_blocks)) == block).collect()  # one block
+        if rows:
+            yield items.sparkSession.sparkContext.broadcast(ItemIndex([(r["item_id"], r["text"]) for r in rows], width, percent))
+
+
 def contained_items(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", text_col: str = "text",
                     item_id: str = "item_id", item_text: str = "text", width: int = WIDTH,
                     percent: int = PERCENT, block_bytes: int = BLOCK_BYTES) -> DataFrame:
     """(doc_id, item_id, n_item_shingles, n_shared, containment) of every contained item."""
     spark = docs.sparkSession
-    docs = docs.select(F.col(id_col).cast("bigint").alias("doc_id"), F.col(text_col).alias("text"))
-    items = items.select(F.col(item_id).cast("bigint").alias("item_id"), F.col(item_text).alias("text")).where(
-        "text is not null").distinct()
-    total = items.agg(F.coalesce(F.sum(F.octet_length("text") + 16), F.lit(0)).alias("b")).first()["b"]
-    n_blocks = max(1, math.ceil(total / block_bytes))
+    docs = docs.select(F.col(f"`{id_col}`").cast("bigint").alias("doc_id"), F.col(f"`{text_col}`").alias("text"))
     out = None
-    for block in range(n_blocks):
-        rows = items.where(F.pmod(F.xxhash64("item_id", "text"), F.lit(n_blocks)) == block).collect()
-        if not rows:
-            continue
-        index = spark.sparkContext.broadcast(ItemIndex([(r["item_id"], r["text"]) for r in rows], width, percent))
-
+    for index in item_blocks(items, item_id, item_text, width, percent, block_bytes):
         def run(batches: Iterator[pa.RecordBatch], index=index) -> Iterator[pa.RecordBatch]:
             ix = index.value
             for batch in batches:
@@ -131,3 +136,20 @@ def contained_items(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", t
     if out is None:
         out = spark.createDataFrame([], _SCHEMA)
     return out.withColumn("containment", F.col("n_shared") / F.col("n_item_shingles"))
+
+
+def without_items(docs: DataFrame, items: DataFrame, text_col: str = "text", item_id: str = "item_id", item_text: str = "text", width: int = WIDTH,
+                  percent: int = PERCENT, block_bytes: int = BLOCK_BYTES) -> DataFrame:
+    """The rows of ``docs``, all columns, that contain no item: a narrow pass a block, so no text is shuffled."""
+    at = docs.columns.index(text_col)
+    for index in item_blocks(items, item_id, item_text, width, percent, block_bytes):
+
+        def run(batches: Iterator[pa.RecordBatch], index=index) -> Iterator[pa.RecordBatch]:
+            for batch in batches:
+                clean = np.ones(batch.num_rows, bool)
+                for chunk in chunks(batch.column(at)):
+                    clean[[r for r, *_ in index.value.matches(chunk)]] = False
+                yield batch.filter(pa.array(clean))
+
+        docs = docs.mapInArrow(run, docs.schema)
+    return docs
