@@ -9,7 +9,7 @@ largest weight, so it only lengthens the vector.  Dot products come from an equi
 the template table, which is fixed and small.  A file without a notice of its own takes the licence of the nearest
 ancestor directory with a licence file: directories, not files, are expanded to their ancestors.
 
-Defined results: null or empty text has no notice; null path lies in no directory; ties go to the earlier template; rows that repeat (id, path, text) get equal results; an empty table gives no rows.
+Defined results: null or empty text has no notice; very long texts are searched whole; null path lies in no directory; other columns are ignored; ties go to the earlier template; rows that repeat (id, path, text) get equal results; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -138,7 +138,7 @@ def scan_licenses(files: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     rows = files.select(F.col(f"`{id_col}`").alias("doc_id"), path.cast("string").alias("path"), F.col(f"`{text_col}`").alias("text"))
     marked = rows.select(
         "doc_id", F.regexp_extract("path", r"^(.*)/[^/]*$", 1).alias("dir"), is_file.alias("is_file"),
-        F.xxhash64("doc_id", "path", "text").alias("row"),
+        F.when(is_file | text.rlike(TRIGGER), F.sha2(F.to_json(F.struct("doc_id", "path", "text")), 256)).alias("row"),
         F.when(is_file, F.array(text)).when(text.rlike(TRIGGER), F.array_distinct(lines)).otherwise(F.array().cast("array<string>")).alias("segments"),
         F.when(is_file | text.rlike(TRIGGER), terms(text)).alias("words"))
     kept = Staged(marked, "notices").df
