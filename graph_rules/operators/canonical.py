@@ -88,11 +88,21 @@ def populate(graph: HostGraph, classes: Classes) -> Model:
     return Model(graph, attrs)
 
 
+def host_terms(rules: list[Rule]) -> int:
+    """Attributes of a host: at most each attribute that a literal names at each node of a pattern."""
+    attributes = {a for r in rules for x in (*r.premise, *r.consequence) for a in x.attrs()}
+    return len(attributes) * sum(len(r.pattern.vars) for r in rules)
+
+
 def is_bounded(model: Model, rules: list[Rule], phi: Rule | None = None, factor: int = 2) -> bool:
-    """Small-model bound: size at most ``factor`` times that of the rules; each rule adds its literals at each match at most once per term."""
-    attributes = {a for r in (*rules, *([phi] if phi else [])) for x in (*r.premise, *r.consequence) for a in x.attrs()}
-    total = rule_set_size([*rules, *([phi] if phi else [])])
-    return model.size() <= factor * total * max(1, len(attributes))
+    """Small-model bound, with the attribute names as the constant of the theorem: topology no larger than the rules, and values only of attributes that the rules name,
+    each a constant of the rules or a fresh one a class."""
+    every = [*rules, *([phi] if phi else [])]
+    named = {a for r in every for x in (*r.premise, *r.consequence) for a in x.attrs()}
+    known = {x.const for r in every for x in (*r.premise, *r.consequence) if x.const is not None}
+    fresh = {v for v in model.attrs.values() if v.startswith("fresh:")}
+    return (len(model.graph.nodes) + len(model.graph.edges) <= factor * rule_set_size(every) and len(model.attrs) <= host_terms(every)
+            and {a for _, a in model.attrs} <= named and set(model.attrs.values()) <= known | fresh)
 
 
 def holds(model: Model, literal: Literal, binding: dict[str, int]) -> bool:

@@ -160,6 +160,7 @@ class Stats:
     wakes: int = 0
     dead: int = 0
     deltas: int = 0
+    bytes: int = 0
     waves: int = 0
     seconds: float = 0.0
     per_task_seconds: list[float] = field(default_factory=list)
@@ -328,6 +329,23 @@ class Saturator:
             self._decide()
 
 
+def saturation_rounds(host: Host, found: list[tuple[Rule, dict[str, int]]], rounds: int) -> Iterator[Classes]:
+    """Classes after each synchronous round: premises are judged on the round before; ends at a conflict, whose round is not given."""
+    now = Classes()
+    for _ in range(rounds):
+        due = [x for r, b in found if all(now.state(p, b) is True for p in r.premise) for x in [(r, b)]]
+        new = Classes()
+        for a, b in [*now.log, *((m, m) for m in now.parent)]:
+            new.union(a, b)
+        for r, b in due:
+            for x in r.consequence:
+                new.union(*new.sides(x, b))
+        if new.conflict is not None:
+            return
+        now = new
+        yield now
+
+
 def slice_trace(saturator: Saturator, rules: dict[str, Rule], wanted: set) -> list[tuple[str, dict, Literal]]:
     """Steps on which the wanted class members depend, found backwards: a step is kept if it touches a class that is needed, and then
     its premise's classes are needed, too."""

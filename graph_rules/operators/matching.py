@@ -150,55 +150,68 @@ def _match_part(graph: PropertyGraph, pattern: Pattern, part: list[str], plan: P
     return out
 
 
-def frontier_matches(graph: PropertyGraph, rules: list[Rule]) -> DataFrame:
+def frontier_matches(graph: PropertyGraph, rules: list[Rule], premise: bool = False) -> DataFrame:
     """(rule_id, binding) of every match of many connected rules; ``binding`` is in the order of the pattern's variables.
 
     Rules are data: a plan row a (rule, step), joined with the frontier on the rule and with the edges on (label, bound end).  The plan table has
-    as many rows as the rules have variables and is broadcast below Spark's threshold only.
+    as many rows as the rules have variables and is broadcast below Spark's threshold only.  With ``premise``, only matches that satisfy it; a literal is
+    tested at the step that binds its last variable, against the attribute table.  Without rules there are no rows.
     """
     spark = graph.spark
+    if not rules:
+        return spark.createDataFrame([], "rule_id string, binding array<bigint>")
     plans = {r.rule_id: plan_pattern(r.pattern) for r in rules}
     if any(p.pivots > 1 for p in plans.values()):
         raise ValueError("frontier matching takes connected patterns")
-    rows, checks = [], []
+    rows, checks, literals = [], [], []
     for r in rules:
         p = plans[r.rule_id]
         for i, s in enumerate(p.steps):
-            rows.append((r.rule_id, i, None if s.label == WILDCARD else s.label, s.anchor, None if s.edge in (None, WILDCARD) else s.edge, s.forward, len(p.steps)))
+            nxt = p.steps[1] if s.anchor is None and len(p.steps) > 1 else None
+            entry = None if nxt is None or nxt.edge == WILDCARD else nxt.edge
+            rows.append((r.rule_id, i, None if s.label == WILDCARD else s.label, s.anchor, None if s.edge in (None, WILDCARD) else s.edge, s.forward, len(p.steps), entry, nxt.forward if nxt else None))
             checks += [(r.rule_id, i, a, b, None if e == WILDCARD else e) for a, b, e in s.checks]
-    steps = spark.createDataFrame(rows, "rule_id string, depth int, label string, anchor int, edge string, forward boolean, n int")
-    tests = spark.createDataFrame(checks, "rule_id string, depth int, a int, b int, edge string")
+        if premise:
+            literals += [(r.rule_id, max(p.order.index(v) for v in x.vars()), *literal_row(x, p.order)) for x in r.premise]
+    steps = spark.createDataFrame(rows, "rule_id string, depth int, label string, anchor int, edge string, forward boolean, n int, entry string, out boolean")
     either = graph.edges.select("src", "dst", "label", F.lit(True).alias("forward")).unionByName(
         graph.edges.select(F.col("dst").alias("src"), F.col("src").alias("dst"), "label", F.lit(False).alias("forward")))
-    wild = either.select("src", "dst", F.lit(None).cast("string").alias("label"), "forward").distinct()
-    hops = either.unionByName(wild)
+    hops, pairs = either, graph.edges.select("src", "dst", "label")
+    if any(s.edge == WILDCARD for p in plans.values() for s in p.steps):
+        hops = hops.unionByName(either.select("src", "dst", F.lit(None).cast("string").alias("label"), "forward").distinct())
+    if any(c[4] is None for c in checks):
+        pairs = pairs.unionByName(graph.edges.select("src", "dst", F.lit(None).cast("string").alias("label")).distinct())
     nodes = graph.nodes.select("node_id", F.col("label").alias("node_label"))
-    pairs = graph.edges.select("src", "dst", "label").unionByName(graph.edges.select("src", "dst", F.lit(None).cast("string").alias("label")).distinct())
+    attributes = graph.long_attributes().select("node_id", "attr", "value") if literals else None
 
     def tested(frontier: DataFrame, depth: int) -> DataFrame:
         at = [c for c in checks if c[1] == depth]
-        if not at:
-            return frontier
-        most: dict[str, int] = {}
-        for c in at:
-            most[c[0]] = most.get(c[0], 0) + 1
-        for k in range(max(most.values())):
+        for k in range(max((sum(c[0] == r for c in at) for r in {c[0] for c in at}), default=0)):
             seen: dict[str, int] = {}
             chosen = []
             for c in at:
                 if seen.get(c[0], 0) == k:
                     chosen.append(c)
                 seen[c[0]] = seen.get(c[0], 0) + 1
-            t = spark.createDataFrame(chosen, tests.schema).select("rule_id", "a", "b", "edge")
+            t = spark.createDataFrame(chosen, "rule_id string, depth int, a int, b int, edge string").drop("depth")
             marked = frontier.join(t, "rule_id", "left").withColumn("s", F.get("binding", F.col("a"))).withColumn("d", F.get("binding", F.col("b")))
             free = marked.where("a is null").drop("a", "b", "edge", "s", "d")
             held = marked.where("a is not null").join(pairs, (F.col("s") == F.col("src")) & (F.col("d") == F.col("dst")) & F.col("edge").eqNullSafe(F.col("label")), "left_semi")
             frontier = free.unionByName(held.drop("a", "b", "edge", "s", "d"))
+        due = [(x[0], *x[2:]) for x in literals if x[1] == depth]
+        if due:
+            names = sorted({x[0] for x in due})
+            judged = literal_truth(frontier.where(F.col("rule_id").isin(names)), spark.createDataFrame(due, LITERAL_ROWS), attributes, ["n"])
+            frontier = frontier.where(~F.col("rule_id").isin(names)).unionByName(judged.where("ok").drop("ok"))
         return frontier
 
     first = steps.where("depth = 0")
-    frontier = first.where("label is not null").join(nodes, F.col("label") == F.col("node_label")).select("rule_id", F.array("node_id").alias("binding"), "n").unionByName(
-        first.where("label is null").crossJoin(nodes).select("rule_id", F.array("node_id").alias("binding"), "n"))  # a wildcard pivot takes every node
+    start = lambda df: df.select("rule_id", F.array("node_id").alias("binding"), "n")
+    frontier = start(first.where("label is not null").join(nodes, F.col("label") == F.col("node_label")))
+    if any(s.anchor is None and s.label == WILDCARD for p in plans.values() for s in p.steps):  # an unlabelled pivot starts at the ends of its first edge, else at every node
+        ends = either.select(F.col("src").alias("node_id"), F.col("label").alias("on"), F.col("forward").alias("way")).distinct()
+        frontier = frontier.unionByName(start(first.where("label is null and entry is not null").join(ends, (F.col("entry") == F.col("on")) & (F.col("out") == F.col("way")))))
+        frontier = frontier.unionByName(start(first.where("label is null and entry is null").crossJoin(nodes)))
     frontier = tested(frontier, 0)
     complete = frontier.where("n = 1")
     for depth in range(1, max(len(p.steps) for p in plans.values())):
@@ -212,6 +225,24 @@ def frontier_matches(graph: PropertyGraph, rules: list[Rule]) -> DataFrame:
     return complete.join(order, "rule_id").select("rule_id", F.transform("places", lambda i: F.get(F.col("binding"), i)).alias("binding"))
 
 
+LITERAL_ROWS = "rule_id string, lpos int, lattr string, rpos int, rattr string, const string"
+
+
+def literal_row(x: Literal, order: list[str]) -> tuple:
+    if x.kind == "false":
+        return 0, None, None, None, None
+    return (order.index(x.lvar), x.lattr, *((None, None, x.const) if x.kind == "const" else (order.index(x.rvar), x.rattr, None)))
+
+
+def literal_truth(found: DataFrame, literals: DataFrame, attributes: DataFrame, keep: list[str]) -> DataFrame:
+    """``found`` (rule_id, binding, kept columns) with ``ok``: whether all of the rule's ``literals`` hold; values come by joins on (node, attribute)."""
+    asked = found.join(literals, "rule_id").withColumn("l", F.get("binding", F.col("lpos"))).withColumn("r", F.get("binding", F.col("rpos")))
+    left = attributes.select(F.col("node_id").alias("l"), F.col("attr").alias("lattr"), F.col("value").alias("lvalue"))
+    right = attributes.select(F.col("node_id").alias("r"), F.col("attr").alias("rattr"), F.col("value").alias("rvalue"))
+    valued = asked.join(left, ["l", "lattr"], "left").join(right, ["r", "rattr"], "left")
+    return valued.groupBy("rule_id", "binding", *keep).agg(F.bool_and(F.coalesce(F.col("lvalue") == F.coalesce("const", "rvalue"), F.lit(False))).alias("ok")).select(*found.columns, "ok")
+
+
 def neighborhood(graph: PropertyGraph, seeds: DataFrame, hops: int, seed_col: str = "node_id") -> DataFrame:
     """(seed, node) of all nodes within ``hops`` undirected steps of each seed, itself included."""
     both = graph.edges.select("src", "dst").unionByName(graph.edges.select(F.col("dst").alias("src"), F.col("src").alias("dst"))).distinct()

@@ -31,11 +31,14 @@ def may_match(pattern: Pattern, host: Host, dual: bool = True) -> bool:
     return all(simulation(pattern, host, dual).values())
 
 
-def simulation_df(graph: PropertyGraph, pattern: Pattern, dual: bool = False, max_rounds: int = 50) -> DataFrame:
-    """(var, node) of the greatest simulation: pairs without support are deleted by semi-joins until the counts settle."""
+def simulation_df(graph: PropertyGraph, pattern: Pattern, dual: bool = False) -> DataFrame:
+    """(var, node) of the greatest simulation: pairs without support are deleted by semi-joins until the counts settle.
+
+    Counts only fall, so this ends; a round passes a deletion on by one pattern cycle, so a long chain of unsupported nodes takes as many rounds.
+    """
     sim = {v: Staged(graph.nodes_with(None if label == WILDCARD else label).select(F.col("node_id").alias("node")), "sim") for v, label in pattern.vars}
     size = {v: s.df.count() for v, s in sim.items()}
-    for _ in range(max_rounds):
+    while True:
         before = dict(size)
         for s, d, e in pattern.edges:
             edges = graph.edges_with(None if e == WILDCARD else e).select("src", "dst")

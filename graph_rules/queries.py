@@ -4,23 +4,25 @@ from __future__ import annotations
 
 import itertools
 from collections.abc import Callable
+from concurrent.futures import ThreadPoolExecutor
 
-from pyspark.sql import DataFrame, SparkSession, functions as F
+from pyspark.sql import DataFrame, SparkSession, Window, functions as F
 
-from .functions.rules import FALSE, Literal, Pattern, Rule, const, desugar, parse_rule, rules_to_df, term
+from .functions.rules import FALSE, Literal, Pattern, Rule, cfd_rule, const, desugar, egd_rule, fd_rule, parse_rule, parse_rules, rules_to_df, term
 from .operators import simulation, validate
 from .operators.canonical import canonical_graph, canonical_host, rule_host
 from .operators.chase import chase_implied, chase_sat
 from .operators.components import connected_components
+from .operators.kernel import Budget, matches, saturation_rounds
 from .operators.matching import frontier_matches, match_pattern, neighborhood
 from .operators.reason import check_implied, check_sat, minimize
-from .plans.engine import check_implied_many, check_sat_parallel, saturate_rule_table
+from .plans.engine import check_implied_many, check_implied_parallel, check_sat_parallel, saturate_rule_table
 from .plans.planner import plan_pattern
 from .plans.schedule import dependency_graph, label_counts, make_units, rank_units
 from .sources import generate
-from .sources.examples import IMP_CASES, SAT_CASES
+from .sources.examples import IMP_CASES, SAT_CASES, WORKED
 from .sources.graph import KINDS, activity_graph, commerce_graph, dialogue_graph, document_graph, load_table, vector_graph, web_graph
-from .streaming.events import windowed_violations
+from .streaming.events import stream_violations, windowed_violations
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -79,7 +81,7 @@ def attr_profile(spark: SparkSession, d: str) -> DataFrame:
 
 _SQL_ATTRS = " UNION ALL ".join(f"SELECT '{label}' AS label, '{a}' AS attr, count({c})::BIGINT AS n_present, count(DISTINCT {c})::BIGINT AS n_distinct FROM {t}" for label, t, a, c in (
     ("part", "part", "name", "p_name"), ("part", "part", "brand", "p_brand"), ("part", "part", "type", "p_type"), ("part", "part", "size", "p_size"), ("part", "part", "price", "p_retailprice"),
-    ("nation", "nation", "name", "n_name"), ("doc", "documents", "lang", "lang"), ("doc", "documents", "source", "source"), ("doc", "documents", "n_chars", "n_chars"),
+    ("nation", "nation", "name", "n_name"), ("doc", "documents", "lang", "lang"), ("doc", "documents", "source", "source"), ("doc", "documents", "n_chars", "n_chars"), ("doc", "documents", "sha", "text"),
     ("doc", "documents JOIN labels USING (doc_id)", "quality", "quality"), ("doc", "documents JOIN labels USING (doc_id)", "toxic", "toxic")))
 
 
@@ -138,13 +140,14 @@ UNION ALL SELECT 'part', count(*), sum(p_partkey)::BIGINT FROM part
 
 def neighborhood_2hop(spark: SparkSession, d: str) -> DataFrame:
     g = commerce_graph(spark, d)
-    return neighborhood(g.subgraph(F.col("label").isin("region", "nation", "supplier")), g.nodes_with("region"), 2)
+    return neighborhood(g, g.nodes_with("region"), 2)
 
 
 _SQL_HOPS = f"""
 SELECT {key('region', 'r_regionkey')} AS seed, {key('region', 'r_regionkey')} AS node FROM region
 UNION SELECT {key('region', 'n_regionkey')}, {key('nation', 'n_nationkey')} FROM nation
 UNION SELECT {key('region', 'n_regionkey')}, {key('supplier', 's_suppkey')} FROM nation JOIN supplier ON s_nationkey = n_nationkey
+UNION SELECT {key('region', 'n_regionkey')}, {key('customer', 'c_custkey')} FROM nation JOIN customer ON c_nationkey = n_nationkey
 """
 
 
@@ -180,7 +183,7 @@ SELECT {key('doc', 'a.doc_id')} AS x, {key('doc', 'b.doc_id')} AS y FROM {_SQL_D
 """
 _SQL_MISSING = f"SELECT {key('doc', 'doc_id')} AS x FROM {_SQL_DOCS} WHERE quality IS NULL"
 _SQL_ROLE = f"""
-SELECT {key('turn', 'conv_id * 4096 + turn')} AS x, {key('turn', 'conv_id * 4096 + nxt')} AS y FROM (
+SELECT {key('turn', 'conv_id * stride + turn')} AS x, {key('turn', 'conv_id * stride + nxt')} AS y FROM (SELECT max(turn) + 1 AS stride FROM conversations), (
   SELECT *, lead(turn) OVER w AS nxt, lead(role) OVER w AS nrole FROM conversations WINDOW w AS (PARTITION BY conv_id ORDER BY turn))
 WHERE nxt IS NOT NULL AND role = 'user' AND nrole IS DISTINCT FROM 'assistant'
 """
@@ -274,9 +277,10 @@ FROM forces f JOIN reads r ON f.attr = r.attr, (SELECT unnest(range(3)) AS i) h
 
 
 def closure_classes(spark: SparkSession, d: str) -> DataFrame:
-    """Classes of parts that share name and type, and of documents that share a text: each links to the smallest of its group."""
+    """Classes of parts that share name and type, each linked to the next of its group only, and of documents that share a text, linked to the smallest."""
     part, docs = load_table(spark, d, "part"), load_table(spark, d, "documents")
-    p = part.groupBy("p_name", "p_type").agg(F.min("p_partkey").alias("b")).join(part, ["p_name", "p_type"]).select((F.col("p_partkey") * 2).alias("a"), (F.col("b") * 2).alias("b"))
+    p = part.select((F.col("p_partkey") * 2).alias("a"), (F.lag("p_partkey", 1).over(Window.partitionBy("p_name", "p_type").orderBy("p_partkey")) * 2).alias("b")).select(
+        "a", F.coalesce("b", "a").alias("b"))
     named = docs.where("text is not null").select("doc_id", F.sha2("text", 256).alias("h"))
     t = named.groupBy("h").agg(F.min("doc_id").alias("b")).join(named, "h").select((F.col("doc_id") * 2 + 1).alias("a"), (F.col("b") * 2 + 1).alias("b"))
     return connected_components(p.unionByName(t))
@@ -336,15 +340,14 @@ def _sql_imp(extra: str = "") -> str:
 
 
 def saturation_facts(spark: SparkSession, d: str) -> DataFrame:
-    """Constant facts of the worked example by round, past the conflict; the rounds run as Spark SQL."""
-    out = None
-    for k in (1, 2, 3):
-        part = spark.sql(f"{sql_saturation(EX4, None, k)} SELECT {k} AS round, node, attr, const FROM f{k}")
-        out = part if out is None else out.unionByName(part)
-    return out.select(F.col("round").cast("int"), F.col("node").cast("bigint"), "attr", "const")
+    """Constant facts of the worked example by synchronous round of the kernel, up to the conflict of round 3."""
+    host = canonical_host(EX4).host()
+    found = [(r, plan.binding(row)) for r in EX4 for plan in [plan_pattern(r.pattern, label_counts(host))] for row in matches(host, plan)]
+    rows = [(k, m[0], m[1], c.value(m)) for k, c in enumerate(saturation_rounds(host, found, 4), 1) for m in c.parent if m[0] != "=" and c.value(m) is not None]
+    return spark.createDataFrame(rows, "round int, node bigint, attr string, const string")
 
 
-_SQL_FACTS = " UNION ALL ".join(f"SELECT * FROM ({sql_saturation(EX4, None, k)} SELECT {k}::INT AS round, node::BIGINT AS node, attr, const FROM f{k})" for k in (1, 2, 3))
+_SQL_FACTS = " UNION ALL ".join(f"SELECT * FROM ({sql_saturation(EX4, None, k)} SELECT {k}::INT AS round, node::BIGINT AS node, attr, const FROM f{k})" for k in (1, 2))
 
 
 def sat_verdicts(spark: SparkSession, d: str) -> DataFrame:
@@ -360,10 +363,42 @@ def chase_verdicts(spark: SparkSession, d: str) -> DataFrame:
     return spark.createDataFrame(rows, "case_id string, verdict boolean")
 
 
+PARALLEL = {"by_host": {}, "replicated": {"mode": "replicated"}, "not_pipelined": {"mode": "replicated", "pipelined": False}, "not_split": {"mode": "replicated", "splitting": False},
+            "split": {"mode": "replicated", "budget": Budget(None, 4)}, "unordered": {"mode": "replicated", "ordered": False}, "shared": {"mode": "replicated", "share": True}}
+
+
+def _together(calls: list[Callable]) -> list:
+    """Results of small independent calls, whose jobs share the cluster."""
+    with ThreadPoolExecutor(8) as pool:
+        return list(pool.map(lambda call: call(), calls))
+
+
 def sat_parallel(spark: SparkSession, d: str) -> DataFrame:
-    """Parallel verdicts, all components of all cases in one bulk job: a case is kept apart by tagged labels."""
-    rows = [(k, check_sat_parallel(spark, SQL_SAT[k][0], mode="replicated", workers=2).answer) for k in ("ex2b", "ex4", "pair_07_09")]
-    return spark.createDataFrame(rows, "case_id string, verdict boolean")
+    """Parallel verdicts of all worked cases in both modes and every ablation."""
+    asked = [(v, k) for v in PARALLEL for k in SQL_SAT]
+    got = _together([lambda v=v, k=k: check_sat_parallel(spark, SQL_SAT[k][0], workers=2, tasks_per_worker=1, **PARALLEL[v]).answer for v, k in asked])
+    return spark.createDataFrame([(v, k, x) for (v, k), x in zip(asked, got, strict=True)], "variant string, case_id string, verdict boolean")
+
+
+def imp_parallel_variants(spark: SparkSession, d: str) -> DataFrame:
+    """Parallel implication, one host whose units are dealt to all workers, of all worked cases in every ablation."""
+    asked = [(v, k) for v in PARALLEL if v != "by_host" for k in SQL_IMP]
+    got = _together([lambda v=v, k=k: check_implied_parallel(spark, *SQL_IMP[k][:2], workers=2, tasks_per_worker=1, **PARALLEL[v]).answer for v, k in asked])
+    return spark.createDataFrame([(v, k, x) for (v, k), x in zip(asked, got, strict=True)], "variant string, case_id string, verdict boolean")
+
+
+def trap_verdicts(spark: SparkSession, d: str) -> DataFrame:
+    """Verdicts of the cases with equalities between terms, which the SQL rounds do not state: sequential, chase and parallel."""
+    cases = {k: v[0] for k, v in SAT_CASES.items() if k not in SQL_SAT}
+    rows = [("sequential", k, check_sat(r).answer) for k, r in cases.items()] + [("chase", k, chase_sat(r).answer) for k, r in cases.items()]
+    asked = [(v, k) for v in PARALLEL for k in cases]
+    got = _together([lambda v=v, k=k: check_sat_parallel(spark, cases[k], workers=2, tasks_per_worker=1, **PARALLEL[v]).answer for v, k in asked])
+    return spark.createDataFrame(rows + [(v, k, x) for (v, k), x in zip(asked, got, strict=True)], "variant string, case_id string, verdict boolean")
+
+
+# hand-derived answers; the SQL rounds cover constants only
+_SQL_TRAPS = (f"SELECT v AS variant, case_id, verdict FROM {_values([(v,) for v in ('sequential', 'chase', *PARALLEL)])} a(v), "
+              f"(SELECT case_id, answer = 1 AS verdict FROM {_values([(k, int(v[1])) for k, v in SAT_CASES.items() if not _plain(v[0])])} t(case_id, answer)) c")
 
 
 def imp_parallel(spark: SparkSession, d: str) -> DataFrame:
@@ -379,6 +414,22 @@ _SQL_IMP_PARALLEL = " UNION ALL ".join(
     + " AND ".join(f"EXISTS (SELECT 1 FROM f4 WHERE node = {rule_host(p)[1][x.lvar]} AND attr = '{x.lattr}' AND const = '{x.const}')" for x in p.consequence) + ") AS verdict))"
     for p in {p.rule_id: p for _, p, _ in IMP_CASES.values()}.values())
 
+HELD = [WORKED[k] for k in ("g11", "g12", "g13", "g14", "g08")]
+
+
+def hold_one_out_verdicts(spark: SparkSession, d: str) -> DataFrame:
+    """Whether each rule of a set follows from the others."""
+    return spark.createDataFrame([(r.rule_id, check_implied(rest, r).answer) for rest, r in generate.hold_one_out(HELD)], "rule_id string, implied boolean")
+
+
+def _sql_held() -> str:
+    parts = []
+    for rest, p in generate.hold_one_out(HELD):
+        at = rule_host(p)[1]
+        goal = " AND ".join(f"EXISTS (SELECT 1 FROM f4 WHERE node = {at[x.lvar]} AND attr = '{x.lattr}' AND const = '{x.const}')" for x in p.consequence)
+        parts.append(f"SELECT * FROM ({sql_saturation(rest, p, _ROUNDS)} SELECT '{p.rule_id}' AS rule_id, ({_CLASH}) OR ({goal}) AS implied)")
+    return " UNION ALL ".join(parts)
+
 
 def variants_agree(spark: SparkSession, d: str) -> DataFrame:
     """Distinct verdicts over orders, eager and late enforcement, shared prefixes and the chase."""
@@ -417,10 +468,105 @@ def _sql_components() -> str:
     return " UNION ALL ".join(parts)
 
 
+JOINT_RULES = parse_rules("""
+j1: x:a, z:c, x-e->z | => x.A = 1
+j2: x:a, y:b | x.A = 1 => y.B = 2
+j3: y:b, w:d, y-f->w | => y.B = 3
+""")
+
+
+def rule_table_joint(spark: SparkSession, d: str) -> DataFrame:
+    """A rule table with a disconnected rule, which makes its components one; with the contradicting rule and without it."""
+    parts = [saturate_rule_table(rules_to_df(spark, rules), chunk=1).withColumn("rules", F.lit(len(rules))) for rules in (JOINT_RULES, JOINT_RULES[:2])]
+    return parts[0].unionByName(parts[1]).select("rules", "host", "satisfiable")
+
+
+_SQL_JOINT = " UNION ALL ".join(
+    f"SELECT {len(rules)}::INT AS rules, host, satisfiable FROM (SELECT * FROM ({sql_saturation(rules, None, _ROUNDS)} SELECT NOT {_CLASH} AS satisfiable)), {_values([(r.rule_id,) for r in rules])} t(host)"
+    for rules in (JOINT_RULES, JOINT_RULES[:2]))
+
+
+def free_classes(spark: SparkSession, d: str) -> DataFrame:
+    """A model's fresh constants: classes without a constant get one each, different from all others."""
+    rules = parse_rules("""
+    f1: x:a, y:b, x-e->y | => x.A = y.B
+    f2: x:c, y:d, x-e->y | => x.A = y.B, y.C = 5
+    """)
+    m = check_sat(rules).model
+    first: dict[str, int] = {}
+    rows = []
+    for (n, a), v in sorted(m.attrs.items()):
+        rows.append((n, a, v.startswith("fresh:"), first.setdefault(v, n)))
+    return spark.createDataFrame(rows, "node bigint, attr string, fresh boolean, class bigint")
+
+
+_SQL_FREE = f"SELECT node::BIGINT AS node, attr, fresh = 1 AS fresh, class::BIGINT AS class FROM {_values([(0, 'A', 1, 0), (1, 'B', 1, 0), (65536, 'A', 1, 65536), (65537, 'B', 1, 65536), (65537, 'C', 0, 65537)])} t(node, attr, fresh, class)"
+
+
+def rule_table_summary(spark: SparkSession, d: str) -> DataFrame:
+    """Matches and violations of a rule set in one plan: connected rules as rows, the disconnected one beside them."""
+    return validate.table_summary(commerce_graph(spark, d), list(_GRAPHS[0][1]))
+
+
+def rule_table_violations(spark: SparkSession, d: str) -> DataFrame:
+    """Violations of the document rules, found by the plan for rule sets."""
+    return validate.table_violations(document_graph(spark, d), [TRUST, MISSING_QUALITY]).select("rule_id", F.element_at("binding", 1).alias("x"), F.element_at("binding", -1).alias("y"))
+
+
+def obeys_by_rule(spark: SparkSession, d: str) -> DataFrame:
+    return validate.obeys_by_rule(commerce_graph(spark, d), [LOCAL_SHIPPING, FUNCTIONAL_REGION])
+
+
+WEAKER = Rule("weaker_region", FUNCTIONAL_REGION.pattern, (const("x", "name", "FRANCE"),), FUNCTIONAL_REGION.consequence)
+WEAKER_SHIPPING = Rule("weaker_shipping", LOCAL_SHIPPING.pattern, (term("c", "name", "c", "name"),), (FALSE,))
+
+
+def minimized_violations(spark: SparkSession, d: str) -> DataFrame:
+    """Violations after redundant rules are removed."""
+    _, found = validate.detect_minimized(commerce_graph(spark, d), [WEAKER, LOCAL_SHIPPING, FUNCTIONAL_REGION, WEAKER_SHIPPING])
+    return found.groupBy("rule_id").agg(F.count("*").alias("n"))
+
+
+FD_BRAND = fd_rule("fd_brand", "part", ["name", "type"], ["brand"])
+CFD_STATUS = cfd_rule("cfd_status", "order", {"status": "O"}, {"priority": "1-URGENT"})
+EGD_SIZE = egd_rule("egd_size", pattern("x:order, y:part, z:part, x-contains->y, x-contains->z"), [term("y", "size", "z", "size")], ("y", "brand"), ("z", "brand"))
+_SQL_EGD = f"""
+SELECT a.x, a.p AS y, b.p AS z FROM {_ORDER_PART} a JOIN {_ORDER_PART} b ON a.x = b.x
+JOIN part pa ON {key('part', 'pa.p_partkey')} = a.p JOIN part pb ON {key('part', 'pb.p_partkey')} = b.p WHERE pa.p_size = pb.p_size AND pa.p_brand <> pb.p_brand
+"""
+
+
 def minimized_rules(spark: SparkSession, d: str) -> DataFrame:
-    mined = generate.mine_rules(commerce_graph(spark, d), min_support=5, max_k=2)[:20]
-    mined = [*mined, *generate.weakened(mined, 5, 1)] if mined else []
-    return spark.createDataFrame([(r.rule_id,) for r in minimize(mined)], "rule_id string")
+    """All rules mined from the commerce graph and weakened copies of some, without the redundant ones."""
+    mined = generate.mine_rules(commerce_graph(spark, d), min_support=5)
+    kept = minimize([*mined, *generate.weakened(mined, 5, 1)])
+    return spark.createDataFrame([(r.rule_id, str(r)) for r in kept], "rule_id string, rule string")
+
+
+def mined_total(spark: SparkSession, d: str) -> DataFrame:
+    """Mined rules that say that all nodes of a label have an attribute."""
+    rows = [(r.pattern.vars[0][1], r.consequence[0].lattr) for r in generate.mine_rules(commerce_graph(spark, d), min_support=20)
+            if len(r.pattern.vars) == 1 and not r.premise and r.consequence[0].kind == "term"]
+    return spark.createDataFrame(rows, "label string, attr string")
+
+
+_COMMERCE_ATTRS = {"nation": ("nation", {"name": "n_name"}), "region": ("region", {"name": "r_name"}), "customer": ("customer", {"segment": "c_mktsegment", "acctbal": "c_acctbal", "name": "c_name"}),
+                   "supplier": ("supplier", {"acctbal": "s_acctbal", "name": "s_name"}), "part": ("part", {"name": "p_name", "brand": "p_brand", "type": "p_type", "size": "p_size", "price": "p_retailprice"}),
+                   "order": ("orders", {"status": "o_orderstatus", "priority": "o_orderpriority", "year": "year(o_orderdate)", "totalprice": "o_totalprice"})}
+_SQL_TOTAL = " UNION ALL ".join(f"SELECT '{label}' AS label, '{a}' AS attr FROM {t} HAVING count({c}) = count(*) AND count(*) >= 20 AND count(DISTINCT {c}) > 1"
+                                for label, (t, cols) in _COMMERCE_ATTRS.items() for a, c in cols.items())
+
+
+def stream_rule(spark: SparkSession, d: str) -> DataFrame:
+    """The stream form of a rule, two signups of a customer within a day have one value, on the table of events."""
+    events = load_table(spark, d, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+    return stream_violations(events, activity_graph(spark, d).nodes_with("customer"), SIGNUP, "1 day").select("x", "y", "z")
+
+
+_SQL_STREAM = f"""
+SELECT {key('customer', 'a.user_id')} AS x, {key('event', 'a.event_id')} AS y, {key('event', 'b.event_id')} AS z FROM events a JOIN events b ON a.user_id = b.user_id
+WHERE a.event_type = 'signup' AND b.event_type = 'signup' AND a.value <> b.value AND b.ts >= a.ts - INTERVAL 1 DAY AND b.ts <= a.ts + INTERVAL 1 DAY
+"""
 
 
 _FD_ATTRS = {"part": ["name", "brand", "type", "size"], "order": ["status", "priority", "year"]}
@@ -428,12 +574,12 @@ _FD_ATTRS = {"part": ["name", "brand", "type", "size"], "order": ["status", "pri
 
 def mined_rules_fd(spark: SparkSession, d: str) -> DataFrame:
     return generate.exact_dependencies(commerce_graph(spark, d), ["part", "order"], _FD_ATTRS, 1).unionByName(
-        generate.exact_dependencies(document_graph(spark, d), ["doc"], {"doc": ["lang", "source", "n_chars"]}, 1))
+        generate.exact_dependencies(document_graph(spark, d), ["doc"], {"doc": ["lang", "source", "n_chars", "sha"]}, 1))
 
 
 def _sql_fd() -> str:
     spec = {"part": ("part", {"name": "p_name", "brand": "p_brand", "type": "p_type", "size": "p_size"}), "order": ("orders", {"status": "o_orderstatus", "priority": "o_orderpriority", "year": "year(o_orderdate)"}),
-            "doc": ("documents", {"lang": "lang", "source": "source", "n_chars": "n_chars"})}
+            "doc": ("documents", {"lang": "lang", "source": "source", "n_chars": "n_chars", "sha": "text"})}
     parts = []
     for label, (table, cols) in spec.items():
         for a, b in itertools.permutations(cols, 2):
@@ -448,15 +594,37 @@ def generated_rules_stats(spark: SparkSession, d: str) -> DataFrame:
     return rules.groupBy(F.size("pattern.vars").alias("n_vars"), F.size("consequence").alias("n_consequence")).agg(F.count("*").alias("n"))
 
 
-def events_windowed(spark: SparkSession, d: str) -> DataFrame:
+def _windows(spark: SparkSession, d: str, *args, **options) -> DataFrame:
     events = load_table(spark, d, "events").withColumn("ts", F.col("ts").cast("timestamp"))
-    return windowed_violations(events, "1 day", watermark=None).select(F.date_format("window_start", "yyyy-MM-dd HH:mm:ss").alias("window_start"), "user_id", "n_events")
+    return windowed_violations(events, *args, watermark=None, **options).select(F.date_format("window_start", "yyyy-MM-dd HH:mm:ss").alias("window_start"), "user_id", "n_events")
+
+
+def events_windowed(spark: SparkSession, d: str) -> DataFrame:
+    return _windows(spark, d, "1 day")
+
+
+def events_sliding(spark: SparkSession, d: str) -> DataFrame:
+    return _windows(spark, d, "2 days", "1 day")
+
+
+def events_session(spark: SparkSession, d: str) -> DataFrame:
+    return _windows(spark, d, session_gap="6 hours")
 
 
 _SQL_WINDOW = """
 SELECT strftime(date_trunc('day', ts), '%Y-%m-%d %H:%M:%S') AS window_start, user_id, count(*)::BIGINT AS n_events
 FROM events WHERE event_type = 'signup' GROUP BY 1, 2 HAVING min(value) <> max(value)
 """
+_SQL_SLIDING = """
+SELECT strftime(w, '%Y-%m-%d %H:%M:%S') AS window_start, user_id, count(*)::BIGINT AS n_events FROM (
+  SELECT *, date_trunc('day', ts)::TIMESTAMP AS w FROM events UNION ALL SELECT *, date_trunc('day', ts)::TIMESTAMP - INTERVAL 1 DAY FROM events)
+WHERE event_type = 'signup' GROUP BY 1, 2 HAVING min(value) <> max(value)
+"""
+_SQL_SESSION = """
+WITH marked AS (SELECT *, CASE WHEN ts <= lag(ts) OVER (PARTITION BY user_id ORDER BY ts) + INTERVAL 6 HOUR THEN 0 ELSE 1 END AS fresh FROM events WHERE event_type = 'signup'),
+numbered AS (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS s FROM marked)
+SELECT strftime(min(ts), '%Y-%m-%d %H:%M:%S') AS window_start, user_id, count(*)::BIGINT AS n_events FROM numbered GROUP BY user_id, s HAVING min(value) <> max(value)
+"""
 
 
 def web_profile(spark: SparkSession, d: str) -> DataFrame:
@@ -470,7 +638,15 @@ SELECT 'page' AS src_label, 'links_to' AS edge, 'path' AS dst_label, count(*)::B
 
 
 def vector_neighbours(spark: SparkSession, d: str) -> DataFrame:
-    return generate.edge_profile(vector_graph(spark, d, 3)).select("edge", "n")
+    """The three nearest of each query vector."""
+    return vector_graph(spark, d, 3).edges.select("src", "dst")
+
+
+_SQL_VECTORS = f"""
+SELECT {key('vec', 'q')} AS src, {key('vec', 'v')} AS dst FROM (
+  SELECT a.vec_id AS q, b.vec_id AS v, row_number() OVER (PARTITION BY a.vec_id ORDER BY round(list_cosine_similarity(a.embedding::DOUBLE[], b.embedding::DOUBLE[]), 9) DESC, b.vec_id) AS r
+  FROM embeddings a JOIN embeddings b ON a.vec_id <> b.vec_id WHERE a.vec_id % 20 = 0) WHERE r <= 3
+"""
 
 
 def _on_commerce(rule: Rule, implied: bool = False) -> Query:
@@ -491,7 +667,10 @@ def queries() -> dict[str, Query]:
         "closure_classes": closure_classes, "saturation_facts": saturation_facts, "sat_verdicts": sat_verdicts, "imp_verdicts": imp_verdicts, "chase_verdicts": chase_verdicts,
         "sat_parallel_verdicts": sat_parallel, "imp_parallel_verdicts": imp_parallel, "variants_agree": variants_agree, "model_nodes": model_nodes, "rule_table_components": rule_table_components,
         "minimized_rules": minimized_rules, "mined_rules_fd": mined_rules_fd, "generated_rules_stats": generated_rules_stats, "events_windowed_violations": events_windowed,
-        "web_links_profile": web_profile, "vector_neighbours": vector_neighbours,
+        "web_links_profile": web_profile, "vector_neighbours": vector_neighbours, "events_sliding_violations": events_sliding, "events_session_violations": events_session,
+        "imp_parallel_variants": imp_parallel_variants, "trap_verdicts": trap_verdicts, "hold_one_out_verdicts": hold_one_out_verdicts, "rule_table_joint": rule_table_joint, "free_classes": free_classes,
+        "rule_table_summary": rule_table_summary, "rule_table_violations": rule_table_violations, "obeys_by_rule": obeys_by_rule, "minimized_violations": minimized_violations,
+        "violations_fd": _on_commerce(FD_BRAND), "violations_cfd": _on_commerce(CFD_STATUS), "violations_egd": _on_commerce(EGD_SIZE, True), "mined_total_attributes": mined_total, "stream_rule_violations": stream_rule,
     }
 
 
@@ -512,7 +691,17 @@ def oracle_sql() -> dict[str, str]:
         "canonical_nodes": _SQL_CANON_NODES, "canonical_edges": _SQL_CANON_EDGES, "unit_ranks_example": _SQL_UNITS, "dependency_example": _SQL_DEPS,
         "closure_classes": _SQL_CLOSURE, "saturation_facts": _SQL_FACTS, "sat_verdicts": _sql_sat(), "imp_verdicts": _sql_imp(),
         "chase_verdicts": f"SELECT 'sat_' || case_id AS case_id, verdict FROM ({_sql_sat()}) UNION ALL SELECT 'imp_' || case_id, verdict FROM ({_sql_imp()})",
-        "sat_parallel_verdicts": f"SELECT * FROM ({_sql_sat()}) WHERE case_id IN ('ex2b', 'ex4', 'pair_07_09')", "imp_parallel_verdicts": _SQL_IMP_PARALLEL,
+        "sat_parallel_verdicts": f"SELECT v AS variant, case_id, verdict FROM {_values([(v,) for v in PARALLEL])} a(v), ({_sql_sat()}) c",
+        "imp_parallel_variants": f"SELECT v AS variant, case_id, verdict FROM {_values([(v,) for v in PARALLEL if v != 'by_host'])} a(v), ({_sql_imp()}) c", "trap_verdicts": _SQL_TRAPS,
+        "hold_one_out_verdicts": _sql_held(), "rule_table_joint": _SQL_JOINT, "free_classes": _SQL_FREE,
+        "rule_table_summary": f"SELECT * FROM ({_SQL_SUMMARY}) WHERE rule_id IN ('local_shipping', 'functional_brand', 'functional_region', 'cond_brand')",
+        "rule_table_violations": f"SELECT 'trust' AS rule_id, x, y FROM ({_SQL_TRUST}) UNION ALL SELECT 'missing_quality', x, x FROM ({_SQL_MISSING})",
+        "obeys_by_rule": f"SELECT rule_id, ok FROM ({_SQL_SUMMARY}) WHERE rule_id IN ('local_shipping', 'functional_region')",
+        "minimized_violations": f"SELECT 'local_shipping' AS rule_id, count(*)::BIGINT AS n FROM ({_SQL_CYCLE}) HAVING count(*) > 0",
+        "violations_fd": _SQL_COND, "violations_cfd": f"SELECT {key('order', 'o_orderkey')} AS x FROM orders WHERE o_orderstatus = 'O' AND o_orderpriority IS DISTINCT FROM '1-URGENT'", "violations_egd": _SQL_EGD,
+        "mined_total_attributes": _SQL_TOTAL, "stream_rule_violations": _SQL_STREAM, "vector_neighbours": _SQL_VECTORS,
+        "events_sliding_violations": _SQL_SLIDING, "events_session_violations": _SQL_SESSION,
+        "imp_parallel_verdicts": _SQL_IMP_PARALLEL,
         "variants_agree": _SQL_VARIANTS, "model_nodes": _SQL_MODEL_NODES, "rule_table_components": _sql_components(), "mined_rules_fd": _sql_fd(),
         "events_windowed_violations": _SQL_WINDOW, "web_links_profile": _SQL_WEB,
     }

@@ -7,6 +7,7 @@ import json
 import random
 from collections.abc import Iterator
 from dataclasses import dataclass
+from functools import reduce
 
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window, functions as F
@@ -16,7 +17,10 @@ from .graph import PropertyGraph
 
 
 def edge_profile(graph: PropertyGraph) -> DataFrame:
-    """(src_label, edge, dst_label, n)."""
+    """(src_label, edge, dst_label, n); a count a part where the labels of both ends are known, else from the nodes."""
+    if graph.typed_parts is not None:
+        parts = [df.agg(F.count("*").alias("n")).select(F.lit(s).alias("src_label"), F.lit(e).alias("edge"), F.lit(d).alias("dst_label"), "n") for s, e, d, df in graph.typed_parts]
+        return reduce(DataFrame.unionByName, parts).groupBy("src_label", "edge", "dst_label").agg(F.sum("n").alias("n")).where("n > 0")
     labels = graph.nodes.select("node_id", F.col("label").alias("node_label"))
     src, dst = labels.toDF("src", "src_label"), labels.toDF("dst", "dst_label")
     return graph.edges.withColumnRenamed("label", "edge").join(src, "src").join(dst, "dst").groupBy("src_label", "edge", "dst_label").agg(F.count("*").alias("n"))
@@ -132,14 +136,29 @@ def exact_dependencies(graph: PropertyGraph, labels: list[str], attrs: dict[str,
     return parts
 
 
+def with_bands(graph: PropertyGraph, cuts: dict[str, list[float]]) -> PropertyGraph:
+    """The graph with an attribute ``a_band`` beside each numeric attribute ``a`` of ``cuts``: the number of cut points at or below its value."""
+    def band(attr: str, points: list[float]):
+        value = F.try_element_at("attrs", F.lit(attr))
+        number = F.regexp_extract(value, r"^[idn]:(.*)$", 1).try_cast("double")
+        level = reduce(lambda a, x: a + (number >= x).cast("int"), points, F.lit(0))
+        return F.struct(F.lit(f"{attr}_band").alias("key"), F.when(number.isNotNull(), F.concat(F.lit("i:"), level.cast("string"))).alias("value"))
+
+    more = F.map_from_entries(F.filter(F.array(*[band(a, p) for a, p in cuts.items()]), lambda e: e["value"].isNotNull()))
+    wide = lambda df: df.withColumn("attrs", F.map_concat("attrs", more))
+    return PropertyGraph(wide(graph.nodes), graph.edges, graph.edge_parts, graph.node_parts and {k: wide(v) for k, v in graph.node_parts.items()}, graph.typed_parts)
+
+
 def mine_rules(graph: PropertyGraph, min_support: int = 10, max_values: int = 20, max_k: int = 3) -> list[Rule]:
     """Rules that hold exactly on the graph with enough support, from grouped counts.
 
-    One node: a value that always comes with one value of another attribute.  One edge: a value at one end that forces a value at the other.  Two
-    edges: forks on which an attribute is functional.  Only attributes with at most ``max_values`` values take part, so the collected
+    One node: an attribute that all nodes of a label have, or with one value only; a value that always comes with one value of another attribute.  One edge: an attribute
+    that all targets have; a value at one end that forces a value at the other; two attributes that are equal across the edge.  Two
+    edges: forks on which an attribute is functional.  Values of attributes with more than ``max_values`` values are not used as constants, so the collected
     counts are bounded by the schema.
     """
-    profile = attr_profile(graph).where((F.col("n_distinct") <= max_values) & (F.col("n_distinct") > 0)).select("label", "attr")
+    present = attr_profile(graph)
+    profile = present.where((F.col("n_distinct") <= max_values) & (F.col("n_distinct") > 0)).select("label", "attr")
     slim = graph.long_attributes().join(F.broadcast(profile), ["label", "attr"])  # at most one row an attribute of a label
     out: list[Rule] = []
 
@@ -147,6 +166,11 @@ def mine_rules(graph: PropertyGraph, min_support: int = 10, max_values: int = 20
         out.append(Rule(f"m{len(out)}", pattern, premise, consequence))
 
     constant = lambda v, a, x: Literal("const", v, a, const=x)
+    sizes = graph.nodes.groupBy("label").agg(F.count("*").alias("size"))
+    only = graph.long_attributes().groupBy("label", "attr").agg(F.min("value").alias("lo"))
+    for r in present.join(sizes, "label").where((F.col("n_present") == F.col("size")) & (F.col("size") >= min_support)).join(only, ["label", "attr"]).orderBy("label", "attr").collect():
+        p = Pattern((("x", r["label"]),))
+        add(p, (), (term("x", r["attr"], "x", r["attr"]),) if r["n_distinct"] > 1 else (constant("x", r["attr"], r["lo"]),))
     left = slim.select("node_id", "label", F.col("attr").alias("a"), F.col("value").alias("x"))
     total = left.groupBy("label", "a", "x").agg(F.count("*").alias("n"))
     right = slim.select("node_id", F.col("attr").alias("b"), F.col("value").alias("y"))
@@ -158,14 +182,23 @@ def mine_rules(graph: PropertyGraph, min_support: int = 10, max_values: int = 20
         s = left.select(F.col("node_id").alias("src"), F.col("label").alias("sl"), "a", "x")
         d = slim.select(F.col("node_id").alias("dst"), F.col("label").alias("dl"), F.col("attr").alias("b"), F.col("value").alias("y"))
         ends = graph.nodes.select(F.col("node_id").alias("dst"), F.col("label").alias("dl"))
+        starts = graph.nodes.select(F.col("node_id").alias("src"), F.col("label").alias("sl"))
         edges = graph.edges.withColumnRenamed("label", "e")
+        both = lambda r: Pattern((("x", r["sl"]), ("y", r["dl"])), (("x", "y", r["e"]),))
+        typed = edges.join(ends, "dst").join(starts, "src").groupBy("sl", "e", "dl").agg(F.count("*").alias("n"))
+        full = graph.long_attributes().select(F.col("node_id").alias("dst"), F.col("label").alias("dl"), F.col("attr").alias("b"))
+        has = edges.join(starts, "src").join(full, "dst").groupBy("sl", "e", "dl", "b").agg(F.count("*").alias("m")).join(typed, ["sl", "e", "dl"])
+        for r in has.where((F.col("m") == F.col("n")) & (F.col("n") >= min_support)).orderBy("sl", "e", "dl", "b").collect():
+            add(both(r), (), (term("y", r["b"], "y", r["b"]),))
         n = edges.join(ends, "dst").join(s, "src").groupBy("sl", "e", "dl", "a", "x").agg(F.count("*").alias("n"))
         seen = edges.join(s, "src").join(d, "dst").groupBy("sl", "e", "dl", "a", "x", "b").agg(F.count("*").alias("m"), F.min("y").alias("lo"), F.max("y").alias("hi"))
         for r in seen.where("lo = hi").join(n, ["sl", "e", "dl", "a", "x"]).where((F.col("m") == F.col("n")) & (F.col("n") >= min_support)).orderBy("sl", "e", "dl", "a", "x", "b").collect():
-            add(Pattern((("x", r["sl"]), ("y", r["dl"])), (("x", "y", r["e"]),)), (constant("x", r["a"], r["x"]),), (constant("y", r["b"], r["lo"]),))
+            add(both(r), (constant("x", r["a"], r["x"]),), (constant("y", r["b"], r["lo"]),))
+        equal = edges.join(s, "src").join(d, "dst").where(F.col("x") == F.col("y")).groupBy("sl", "e", "dl", "a", "b").agg(F.count("*").alias("m")).join(typed, ["sl", "e", "dl"])
+        for r in equal.where((F.col("m") == F.col("n")) & (F.col("n") >= min_support)).orderBy("sl", "e", "dl", "a", "b").collect():
+            add(both(r), (), (term("x", r["a"], "y", r["b"]),))
         if max_k >= 3:
-            src = graph.nodes.select(F.col("node_id").alias("src"), F.col("label").alias("sl"))
-            per = edges.join(src, "src").join(d, "dst").groupBy("sl", "e", "dl", "b", "src").agg(F.count("*").alias("m"), F.min("y").alias("lo"), F.max("y").alias("hi"))
+            per = edges.join(starts, "src").join(d, "dst").groupBy("sl", "e", "dl", "b", "src").agg(F.count("*").alias("m"), F.min("y").alias("lo"), F.max("y").alias("hi"))
             degree = edges.join(ends, "dst").groupBy("e", "dl", "src").agg(F.count("*").alias("n"))
             forks = per.join(degree, ["e", "dl", "src"]).groupBy("sl", "e", "dl", "b").agg(
                 F.bool_and((F.col("lo") == F.col("hi")) & (F.col("m") == F.col("n"))).alias("ok"), F.sum(F.when(F.col("n") > 1, F.col("n")).otherwise(0)).alias("support"))
@@ -174,6 +207,12 @@ def mine_rules(graph: PropertyGraph, min_support: int = 10, max_values: int = 20
     return out
 
 
+def hold_one_out(rules: list[Rule], n: int | None = None, seed: int = 0) -> list[tuple[list[Rule], Rule]]:
+    """(the others, a rule) for ``n`` rules drawn without repetition, all of them if ``n`` is none."""
+    chosen = rules if n is None else random.Random(seed).sample(rules, min(n, len(rules)))
+    return [([x for x in rules if x.rule_id != r.rule_id], r) for r in chosen]
+
+
 def weakened(rules: list[Rule], n: int, seed: int = 0) -> list[Rule]:
     """Rules that follow from ``rules`` by construction: one more premise, or one consequence less."""
     rng, out = random.Random(seed), []
@@ -185,4 +224,4 @@ def weakened(rules: list[Rule], n: int, seed: int = 0) -> list[Rule]:
     return out
 
 
-__all__ = ["Profile", "graph_profile", "generate_rule", "generate_rules", "generate_rules_df", "inject_rules", "mine_rules", "exact_dependencies", "weakened", "rule_from_dict"]
+__all__ = ["Profile", "graph_profile", "generate_rule", "generate_rules", "generate_rules_df", "inject_rules", "mine_rules", "exact_dependencies", "weakened", "hold_one_out", "with_bands", "rule_from_dict"]

@@ -1,7 +1,8 @@
 """Property graphs as two tables, and the graphs over the given tables.
 
 ``nodes(node_id, label, attrs map<string,string>)`` with tagged constants, ``edges(src, dst, label)`` with distinct rows.  An absent attribute
-has no key.  Node ids are ``kind * 2^48 + key``, or a hash for nodes that stand for a text.
+has no key.  Node ids are ``kind * 2^48 + key``; a node that stands for a text or a name has the key of the smallest row that holds it, so
+different texts never share a node.
 """
 
 from __future__ import annotations
@@ -12,6 +13,7 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame, SparkSession, Window, functions as F, types as T
 
 from ..functions.values import tagged
+from ..plans.staging import Staged
 
 KINDS = {k: i + 1 for i, k in enumerate(("region", "nation", "customer", "supplier", "part", "order", "doc", "lang", "source", "page", "site", "path", "turn", "conv", "event", "item", "vec", "text"))}
 _EMPTY = "map<string,string>"
@@ -25,9 +27,9 @@ def node_key(kind: str, key: Column) -> Column:
     return (F.lit(KINDS[kind] << 48) + key.cast("bigint")).cast("bigint")
 
 
-def text_key(kind: str, text: Column) -> Column:
-    """Id of a node that stands for a text: 48 bits of its hash."""
-    return node_key(kind, F.shiftrightunsigned(F.xxhash64(text), 16))
+def holder_ids(rows: DataFrame, value: str, owner: Column, name: str) -> DataFrame:
+    """(value, name): the smallest owner of each value, which stands for it; counted before it is shuffled."""
+    return rows.where(F.col(value).isNotNull()).groupBy(value).agg(F.min(owner).alias(name)).where(F.col(name).isNotNull())
 
 
 def attributes(df: DataFrame, /, **columns: str | Column) -> Column:
@@ -63,6 +65,7 @@ class PropertyGraph:
     edges: DataFrame
     edge_parts: dict[str, DataFrame] | None = None
     node_parts: dict[str, DataFrame] | None = None
+    typed_parts: list[tuple[str, str, str, DataFrame]] | None = None  # (source label, edge label, target label, edges) where labels are known beforehand
 
     @property
     def spark(self) -> SparkSession:
@@ -103,7 +106,8 @@ class PropertyGraph:
         self.long_attributes().createOrReplaceTempView("g_attributes")
 
 
-def assemble(nodes: list[tuple[str, DataFrame]], edges: list[tuple[str, DataFrame]]) -> PropertyGraph:
+def assemble(nodes: list[tuple[str, DataFrame]], edges: list[tuple[str, str, str, DataFrame]]) -> PropertyGraph:
+    """A graph from node tables a label and edge tables (source label, edge label, target label, table)."""
     union = lambda parts: reduce(DataFrame.unionByName, parts)
 
     def grouped(parts: list[tuple[str, DataFrame]]) -> dict[str, DataFrame]:
@@ -112,7 +116,7 @@ def assemble(nodes: list[tuple[str, DataFrame]], edges: list[tuple[str, DataFram
             out[k] = out[k].unionByName(df) if k in out else df
         return out
 
-    return PropertyGraph(union([d for _, d in nodes]), union([d for _, d in edges]), grouped(edges), grouped(nodes))
+    return PropertyGraph(union([d for _, d in nodes]), union([d for *_, d in edges]), grouped([(e, d) for _, e, _, d in edges]), grouped(nodes), edges)
 
 
 def commerce_graph(spark: SparkSession, sf_dir: str) -> PropertyGraph:
@@ -128,13 +132,13 @@ def commerce_graph(spark: SparkSession, sf_dir: str) -> PropertyGraph:
                            year=F.year("o_orderdate"), totalprice="o_totalprice")),
     ]
     edges = [
-        ("in_region", edges_of(t["nation"], "in_region", node_key("nation", c("n_nationkey")), node_key("region", c("n_regionkey")))),
-        ("in_nation", edges_of(t["customer"], "in_nation", node_key("customer", c("c_custkey")), node_key("nation", c("c_nationkey")))),
-        ("in_nation", edges_of(t["supplier"], "in_nation", node_key("supplier", c("s_suppkey")), node_key("nation", c("s_nationkey")))),
-        ("placed", edges_of(t["orders"], "placed", node_key("customer", c("o_custkey")), node_key("order", c("o_orderkey")))),
-        ("contains", edges_of(t["lineitem"], "contains", node_key("order", c("l_orderkey")), node_key("part", c("l_partkey")), True)),
-        ("shipped_by", edges_of(t["lineitem"], "shipped_by", node_key("order", c("l_orderkey")), node_key("supplier", c("l_suppkey")), True)),
-        ("supplies", edges_of(t["lineitem"], "supplies", node_key("supplier", c("l_suppkey")), node_key("part", c("l_partkey")), True)),
+        ("nation", "in_region", "region", edges_of(t["nation"], "in_region", node_key("nation", c("n_nationkey")), node_key("region", c("n_regionkey")))),
+        ("customer", "in_nation", "nation", edges_of(t["customer"], "in_nation", node_key("customer", c("c_custkey")), node_key("nation", c("c_nationkey")))),
+        ("supplier", "in_nation", "nation", edges_of(t["supplier"], "in_nation", node_key("supplier", c("s_suppkey")), node_key("nation", c("s_nationkey")))),
+        ("customer", "placed", "order", edges_of(t["orders"], "placed", node_key("customer", c("o_custkey")), node_key("order", c("o_orderkey")))),
+        ("order", "contains", "part", edges_of(t["lineitem"], "contains", node_key("order", c("l_orderkey")), node_key("part", c("l_partkey")), True)),
+        ("order", "shipped_by", "supplier", edges_of(t["lineitem"], "shipped_by", node_key("order", c("l_orderkey")), node_key("supplier", c("l_suppkey")), True)),
+        ("supplier", "supplies", "part", edges_of(t["lineitem"], "supplies", node_key("supplier", c("l_suppkey")), node_key("part", c("l_partkey")), True)),
     ]
     return assemble(nodes, edges)
 
@@ -145,19 +149,17 @@ def document_graph(spark: SparkSession, sf_dir: str) -> PropertyGraph:
     full = docs.join(labels, docs.doc_id == labels.l_id, "left")
     c = F.col
     doc = node_key("doc", c("doc_id"))
-    named = lambda kind, col: docs.where(c(col).isNotNull()).select(col).distinct()
+    held = docs.where("text is not null and doc_id is not null").select("doc_id", F.sha2("text", 256).alias("h"))
+    texts = holder_ids(held, "h", c("doc_id"), "first")
     nodes = [
-        ("doc", nodes_of(full, "doc", doc, lang="lang", source="source", n_chars="n_chars", quality="quality", toxic="toxic")),
-        ("text", docs.where("text is not null").select(F.sha2("text", 256).alias("h")).distinct().select(
-            text_key("text", c("h")).alias("node_id"), F.lit("text").alias("label"), F.create_map(F.lit("sha"), F.concat(F.lit("s:"), "h")).alias("attrs"))),
-        ("lang", nodes_of(named("lang", "lang"), "lang", text_key("lang", c("lang")), name="lang")),
-        ("source", nodes_of(named("source", "source"), "source", text_key("source", c("source")), name="source")),
-    ]
-    edges = [
-        ("has_text", edges_of(docs.where("text is not null"), "has_text", doc, text_key("text", F.sha2("text", 256)))),
-        ("in_lang", edges_of(docs.where("lang is not null"), "in_lang", doc, text_key("lang", c("lang")))),
-        ("from_source", edges_of(docs.where("source is not null"), "from_source", doc, text_key("source", c("source")))),
+        ("doc", nodes_of(full, "doc", doc, lang="lang", source="source", n_chars="n_chars", sha=F.sha2("text", 256), quality="quality", toxic="toxic")),
+        ("text", texts.select(node_key("text", c("first")).alias("node_id"), F.lit("text").alias("label"), F.create_map(F.lit("sha"), F.concat(F.lit("s:"), "h")).alias("attrs"))),
     ]
+    edges = [("doc", "has_text", "text", edges_of(held.join(texts, "h"), "has_text", doc, node_key("text", c("first"))))]
+    for kind, edge in (("lang", "in_lang"), ("source", "from_source")):
+        names = holder_ids(docs, kind, c("doc_id"), "first")
+        nodes.append((kind, nodes_of(names, kind, node_key(kind, c("first")), name=kind)))
+        edges.append(("doc", edge, kind, edges_of(docs.select("doc_id", kind).join(names, kind), edge, doc, node_key(kind, c("first")))))
     return assemble(nodes, edges)
 
 
@@ -166,31 +168,42 @@ def web_graph(spark: SparkSession, sf_dir: str) -> PropertyGraph:
     c = F.col
     pages = pages.withColumn("site", F.regexp_extract("url", r"^[a-z]+://([^/]+)", 1)).withColumn("lang", F.nullif(F.regexp_extract("html", r'<html[^>]*\blang="([^"]*)"', 1), F.lit(""))).withColumn(
         "url_lang", F.nullif(F.regexp_extract("url", r"[/.](en|fr|de|es)[/.]", 1), F.lit("")))
-    links = pages.select("page_id", F.explode(F.array_distinct(F.regexp_extract_all("html", F.lit(r'href="([^"]*)"'), F.lit(1)))).alias("path"))
+    found = pages.select("page_id", F.posexplode(F.array_distinct(F.regexp_extract_all("html", F.lit(r'href="([^"]*)"'), F.lit(1)))).alias("pos", "path"))
+    # a path is named by the first place that links to it: page and position, 32 and 16 bits
+    place = F.when((c("pos") < 1 << 16) & c("page_id").between(0, (1 << 32) - 1), c("page_id") * (1 << 16) + c("pos")).otherwise(
+        F.raise_error(F.lit("a page id of 32 bits and fewer than 65,536 links a page are needed")).cast("bigint"))
+    paths = holder_ids(found, "path", place, "first")
+    sites = holder_ids(pages.where("site <> ''"), "site", c("page_id"), "first")
+    page = node_key("page", c("page_id"))
     nodes = [
-        ("page", nodes_of(pages, "page", node_key("page", c("page_id")), lang="lang", url_lang="url_lang", url="url")),
-        ("site", nodes_of(pages.where("site <> ''").select("site").distinct(), "site", text_key("site", c("site")), name="site")),
-        ("path", nodes_of(links.select("path").distinct(), "path", text_key("path", c("path")), name="path")),
+        ("page", nodes_of(pages, "page", page, lang="lang", url_lang="url_lang", url="url")),
+        ("site", nodes_of(sites, "site", node_key("site", c("first")), name="site")),
+        ("path", nodes_of(paths, "path", node_key("path", c("first")), name="path")),
     ]
     edges = [
-        ("on_site", edges_of(pages.where("site <> ''"), "on_site", node_key("page", c("page_id")), text_key("site", c("site")))),
-        ("links_to", edges_of(links, "links_to", node_key("page", c("page_id")), text_key("path", c("path")))),
+        ("page", "on_site", "site", edges_of(pages.select("page_id", "site").join(sites, "site"), "on_site", page, node_key("site", c("first")))),
+        ("page", "links_to", "path", edges_of(found.join(paths, "path"), "links_to", page, node_key("path", c("first")))),
     ]
     return assemble(nodes, edges)
 
 
 def dialogue_graph(spark: SparkSession, sf_dir: str) -> PropertyGraph:
+    """Turns and conversations; a turn's key is its conversation times the longest conversation's length plus its number, and has to fit 48 bits."""
     turns = load_table(spark, sf_dir, "conversations")
     c = F.col
-    key = node_key("turn", c("conv_id") * 4096 + c("turn"))
+    most = turns.agg(F.max("turn").alias("t"), F.min("turn").alias("t0"), F.max("conv_id").alias("c"), F.min("conv_id").alias("c0")).first()
+    stride = (most["t"] or 0) + 1
+    if min(most["t0"] or 0, most["c0"] or 0) < 0 or ((most["c"] or 0) + 1) * stride > 1 << 48:
+        raise ValueError("conversations and turns have to be counted from 0 and fit 48 bits together")
+    key = node_key("turn", c("conv_id") * stride + c("turn"))
     follow = turns.select("conv_id", "turn", F.lead("turn").over(Window.partitionBy("conv_id").orderBy("turn")).alias("then"))
     nodes = [
         ("turn", nodes_of(turns, "turn", key, role="role", turn="turn")),
         ("conv", nodes_of(turns.select("conv_id").distinct(), "conv", node_key("conv", c("conv_id")))),
     ]
     edges = [
-        ("of_conv", edges_of(turns, "of_conv", key, node_key("conv", c("conv_id")))),
-        ("next", edges_of(follow.where("then is not null"), "next", key, node_key("turn", c("conv_id") * 4096 + c("then")))),
+        ("turn", "of_conv", "conv", edges_of(turns, "of_conv", key, node_key("conv", c("conv_id")))),
+        ("turn", "next", "turn", edges_of(follow.where("then is not null"), "next", key, node_key("turn", c("conv_id") * stride + c("then")))),
     ]
     return assemble(nodes, edges)
 
@@ -205,39 +218,51 @@ def activity_graph(spark: SparkSession, sf_dir: str, refined: bool = False) -> P
     users = nodes_of(events.where("user_id is not null").select("user_id").distinct(), "customer", user)
     did = edges_of(events, "did", user, key)
     then = events.select("event_id", F.lead("event_id").over(Window.partitionBy("user_id").orderBy("ts", "event_id")).alias("after")).where("after is not null")
-    edges = [("did", did), ("then", edges_of(then, "then", key, node_key("event", c("after"))))]
+    edges = [("customer", "did", "event", did), ("event", "then", "event", edges_of(then, "then", key, node_key("event", c("after"))))]
     out = assemble([("event", made), ("customer", users)], edges)
-    return PropertyGraph(out.nodes, out.edges, out.edge_parts) if refined else out
+    return PropertyGraph(out.nodes, out.edges, out.edge_parts) if refined else out  # refined labels are not those of the parts
+
 
+def vector_graph(spark: SparkSession, sf_dir: str, k: int = 5, every: int = 20, block_bytes: int = 64 << 20) -> PropertyGraph:
+    """Vectors, with edges from each whose id is divisible by ``every`` to its ``k`` nearest by exact cosine, ties by id; a zero vector is at cosine 0 to all.
 
-def vector_graph(spark: SparkSession, sf_dir: str, k: int = 5, block: int = 1024) -> PropertyGraph:
-    """Vectors with edges to their ``k`` nearest by exact cosine; the vectors are compared block by block, queries against all rows."""
+    The queries travel in blocks of bounded bytes, each in one pass over the table; a task keeps ``k`` rows a query.
+    """
     import numpy as np
     import pandas as pd
 
-    vectors = load_table(spark, sf_dir, "embeddings")
-    blocks = vectors.withColumn("b", F.floor(F.col("vec_id") / block).cast("bigint"))
-    names = [r["b"] for r in blocks.select("b").distinct().orderBy("b").collect()]
-    parts = None
-    for b in names:
-        rows = blocks.where(F.col("b") == b).select("vec_id", "embedding").toPandas()  # at most ``block`` queries
-        q = np.array(rows["embedding"].tolist(), dtype=np.float64).reshape(len(rows), -1)
-        shipped = spark.sparkContext.broadcast((rows["vec_id"].to_numpy(), q / np.linalg.norm(q, axis=1, keepdims=True)))
+    vectors = load_table(spark, sf_dir, "embeddings").where("vec_id is not null and embedding is not null")
+    queries = vectors.where(F.col("vec_id") % every == 0)
+    size = queries.agg(F.coalesce(F.sum(F.size("embedding") * 8 + 16), F.lit(0)).alias("b")).first()["b"]
+    blocks = max(1, -(-size // block_bytes))
+
+    def unit(x: np.ndarray) -> np.ndarray:
+        n = np.linalg.norm(x, axis=1, keepdims=True)
+        return x / np.where(n == 0, 1, n)
+
+    parts = []
+    for b in range(blocks):
+        rows = queries.where(F.pmod(F.xxhash64("vec_id"), F.lit(blocks)) == b).select("vec_id", "embedding").toPandas()  # one block
+        if not len(rows):
+            continue
+        shipped = spark.sparkContext.broadcast((rows["vec_id"].to_numpy(), unit(np.array(rows["embedding"].tolist(), dtype=np.float64))))
 
         def near(batches, shipped=shipped):
             ids, qs = shipped.value
             for pdf in batches:
-                x = np.array(pdf["embedding"].tolist(), dtype=np.float64).reshape(len(pdf), -1)
-                sim = qs @ (x / np.linalg.norm(x, axis=1, keepdims=True)).T
+                if not len(pdf):
+                    continue
+                pdf = pdf.sort_values("vec_id")
+                sim = np.round(qs @ unit(np.array(pdf["embedding"].tolist(), dtype=np.float64)).T, 9)
                 sim[ids[:, None] == pdf["vec_id"].to_numpy()[None, :]] = -np.inf
                 top = np.argsort(-sim, axis=1, kind="stable")[:, :k]
                 yield pd.DataFrame({"q": np.repeat(ids, top.shape[1]), "v": pdf["vec_id"].to_numpy()[top].ravel(), "sim": np.take_along_axis(sim, top, 1).ravel()})
 
-        part = vectors.select("vec_id", "embedding").mapInPandas(near, "q bigint, v bigint, sim double")
-        parts = part if parts is None else parts.unionByName(part)
-    ranked = parts.where(F.col("sim") > float("-inf")).withColumn("r", F.row_number().over(Window.partitionBy("q").orderBy(F.desc("sim"), "v"))).where(F.col("r") <= k)
+        parts.append(Staged(vectors.select("vec_id", "embedding").mapInPandas(near, "q bigint, v bigint, sim double"), "near").df)
+    found = reduce(DataFrame.unionByName, parts) if parts else spark.createDataFrame([], "q bigint, v bigint, sim double")
+    ranked = found.where(F.col("sim") > float("-inf")).withColumn("r", F.row_number().over(Window.partitionBy("q").orderBy(F.desc("sim"), "v"))).where(F.col("r") <= k)
     nodes = [("vec", nodes_of(vectors, "vec", node_key("vec", F.col("vec_id")), label="label"))]
-    return assemble(nodes, [("near", edges_of(ranked, "near", node_key("vec", F.col("q")), node_key("vec", F.col("v"))))])
+    return assemble(nodes, [("vec", "near", "vec", edges_of(ranked, "near", node_key("vec", F.col("q")), node_key("vec", F.col("v"))))])
 
 
 def graph_from_triples(triples: DataFrame, subject: str = "s", predicate: str = "p", obj: str = "o", type_predicate: str = "type") -> PropertyGraph:
