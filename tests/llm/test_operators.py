@@ -1,5 +1,6 @@
 """Each text operator against a brute-force version, and on odd rows."""
 
+import itertools
 import random
 import re
 import textwrap
@@ -81,6 +82,17 @@ def test_additive_model_finds_pairs():
     assert ((m.score(x) > 0.5) == (y > 0)).mean() > 0.95 and (0, 1) in m.pairs
 
 
+def test_additive_scores_by_brute_force():
+    rng = np.random.default_rng(1)
+    x = rng.normal(size=(400, 4))
+    m = quality_score.AdditiveModel().fit(x, (x[:, 0] + x[:, 1] * x[:, 2] > 0).astype(float))
+    for row, score in zip(x[:50], m.score(x[:50]), strict=True):
+        cell = lambda edges, value: sum(e < value for e in edges)
+        total = m.base + sum(m.tables[i][cell(m.edges[i], row[i])] for i in range(4))
+        total += sum(t[cell(m.coarse[i], row[i]), cell(m.coarse[j], row[j])] for (i, j), t in m.pairs.items())
+        assert abs(score - 1 / (1 + np.exp(-total))) < 1e-9
+
+
 # ---- 2 packing ----
 
 
@@ -137,6 +149,22 @@ def test_plan_places_everything_once(seed):
     assert len(spans) == plan.windows <= -(-total // capacity) * 1.1 + 2
 
 
+@pytest.mark.parametrize("seed", range(20))
+def test_plan_misses_no_complement(seed):
+    class Exact(packing.Plan):
+        def _best_fit(self):
+            pass
+
+    rng = random.Random(seed)
+    capacity = rng.choice([10, 24, 60])
+    counts = Counter(rng.randint(1, capacity) for _ in range(rng.choice([3, 8, 30, 200])))
+    left = Exact(dict(counts), capacity).left
+    there = [n for n in range(1, capacity + 1) if left[n]]
+    for k in (1, 2, 3, 4):
+        for combo in itertools.combinations_with_replacement(there, k):
+            assert sum(combo) != capacity or any(left[x] < combo.count(x) for x in combo)
+
+
 # ---- 3 sharding ----
 
 
@@ -149,6 +177,8 @@ def test_shards(spark, odd, nothing, small):
             by[r["shard"]].append(r["slot"])
         sizes = [len(by[s]) for s in range(shards)]
         assert max(sizes) - min(sizes) <= 1 and all(sorted(v) == list(range(len(v))) for v in by.values())
+    clash = small.withColumn("__h", F.lit("a")).withColumn("__B", F.lit("b")).withColumn("__first", F.lit("c"))
+    assert sorted(sharding.shuffle_into_shards(clash, 3).columns) == sorted([*clash.columns, "size", "shard", "slot"]) and sharding.shuffle_into_shards(clash, 3).where("__h = 'a'").count() == clash.count()
     order = [r["doc_id"] for r in rows(sharding.shuffle_into_shards(small, 1, bucket_bytes=20_000).orderBy("slot"))]
     assert order != sorted(order)
     assert rows(sharding.shuffle_into_shards(nothing)) == []
@@ -168,7 +198,7 @@ def brute_lines(rows_):
     return [(d, len((t or "").split("\n")), "\n".join(x for x in (t or "").split("\n") if not (len(holders.get(strip(x), ())) >= 5 and d != max(holders[strip(x)], key=low)))) for d, t in rows_]
 
 
-@pytest.mark.parametrize("options", [{}, {"filter_bytes": 0}, {"slice_hashes": 3}])
+@pytest.mark.parametrize("options", [{}, {"filter_bytes": 0, "table_bytes": 0}, {"slice_hashes": 3, "table_bytes": 0}])
 def test_line_dedup(spark, odd, nothing, options):
     rng = random.Random(4)
     pool = [f"  Shared line number {i} which is certainly long enough {'x' * 10}\t" for i in range(8)]
@@ -177,6 +207,8 @@ def test_line_dedup(spark, odd, nothing, options):
     df = spark.createDataFrame(data, "doc_id bigint, text string")
     got = [(r["doc_id"], r["n_lines"], r["text"]) for r in rows(line_dedup.drop_repeated_lines(df, **options))]
     assert Counter(got) == Counter(brute_lines(data))
+    clash = df.withColumn("__id", F.lit("a")).withColumn("__drop", F.lit("b")).withColumn("__new", F.lit("c"))
+    assert Counter((r["doc_id"], r["n_lines"], r["text"]) for r in rows(line_dedup.drop_repeated_lines(clash, **options)) if (r["__id"], r["__drop"], r["__new"]) == ("a", "b", "c")) == Counter(got)
     assert len(rows(line_dedup.drop_repeated_lines(odd, **options))) == ROWS_IN_ODD and rows(line_dedup.drop_repeated_lines(nothing, **options)) == []
 
 
@@ -218,6 +250,36 @@ def test_quality_rules_reject_in_every_direction(spark):
     assert np.mean([got[i]["kept"] for i in range(900) if i % 30]) > 0.98
 
 
+def exact_mcd(x, v):
+    """The estimate by sorting all rows at every step, no bins."""
+    usual, h, best = np.diag(np.median(v, axis=0)), quality_rules.SHARE, None
+    for start in (0, 1):
+        q = np.percentile(x, [25, 50, 75], axis=0)
+        center, scatter = (q[1], np.diag(np.square((q[2] - q[0]) / 1.349))) if start == 0 else (x.mean(axis=0), np.cov(x.T, bias=True))
+        for _ in range(100):
+            d = np.einsum("ij,jk,ik->i", x - center, np.linalg.inv(scatter + usual), x - center)
+            near = x[np.argsort(d, kind="stable")[: int(np.ceil(h * len(x)))]]
+            center, scatter = near.mean(axis=0), quality_rules.consistency(h) * np.cov(near.T, bias=True)
+        size = np.linalg.slogdet(scatter + usual)[1]
+        best = (size, center, scatter) if best is None or size < best[0] else best
+    _, center, scatter = best
+    tile = lambda a: np.broadcast_to(a.ravel(), (len(x), a.size))
+    near = x[quality_rules.squared_distances(tile(center), tile(scatter), x, v) <= quality_rules.REWEIGHT]
+    center, scatter = near.mean(axis=0), quality_rules.consistency(0.975) * np.cov(near.T, bias=True)
+    return quality_rules.squared_distances(tile(center), tile(scatter), x, v)
+
+
+def test_robust_estimate_against_sorting(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").where("lang = 'en'").withColumn("source", F.lit("one"))
+    got = {r["doc_id"]: r["distance"] for r in rows(quality_rules.apply_quality_rules(docs)) if not r["base_failed"]}
+    counts = quality_rules.text_counts(docs)
+    xs = rows(counts.select("doc_id", F.array(*quality_rules.vector()).alias("x"), F.array(*quality_rules.noise()).alias("v")).where(F.col("doc_id").isin(list(got))))
+    want = exact_mcd(np.array([r["x"] for r in xs]), np.array([r["v"] for r in xs]))
+    have = np.array([got[r["doc_id"]] for r in xs])
+    assert ((want > quality_rules.CUT) == (have > quality_rules.CUT)).mean() > 0.99 and np.median(np.abs(have / want - 1)) < 0.1
+    assert abs(quality_rules.chi2_cdf(quality_rules.CUT, 6) - 0.999) < 1e-9 and abs(quality_rules.consistency(0.75) - 1.3616) < 1e-3
+
+
 # ---- 6 decontamination ----
 
 
@@ -289,6 +351,8 @@ def test_near_duplicates(spark, odd, nothing):
     got = rows(near_dedup.near_duplicates(spark.createDataFrame(data, "doc_id bigint, text string")))
     assert {r["doc_id"]: r["component_id"] for r in got} == brute_components(data)
     assert {r["doc_id"]: r["n_shingles"] for r in got} == {d: len(shingles(t)) for d, t in data}
+    small_blocks = rows(near_dedup.near_duplicates(spark.createDataFrame(data, "doc_id bigint, text string"), block=2))
+    assert {r["doc_id"]: r["component_id"] for r in small_blocks} == brute_components(data)
     got = rows(near_dedup.near_duplicates(odd))
     assert len(got) == ROWS_IN_ODD and [r["component_id"] for r in got if r["doc_id"] == 5] == [4] and all(r["kept"] for r in got if r["doc_id"] in (None, 7))
     assert rows(near_dedup.near_duplicates(nothing)) == []
@@ -318,6 +382,22 @@ def test_language(spark, odd, nothing):
     assert rows(language_id.identify(nothing, model)) == []
 
 
+def test_language_model_by_brute_force(spark):
+    data = [(i, "abc abd" if i % 2 else "xyz xya", "aa" if i % 2 else "bb") for i in range(40)]
+    langs, matrix = language_id.train(spark.createDataFrame(data, "doc_id bigint, text string, lang string"), buckets=256)
+    counts = {k: Counter() for k in ("aa", "bb")}
+    for _, t, k in data:
+        for _, bucket in language_id.ngram_buckets([t], 256):
+            counts[k].update(bucket.tolist())
+    for i, k in enumerate(langs):
+        total = sum(counts[k].values()) + language_id.SMOOTHING * 256
+        assert np.allclose(matrix[i], [np.log((counts[k][b] + language_id.SMOOTHING) / total) for b in range(256)], atol=1e-5)
+    text = "abx yzd"
+    scores = [sum(float(row[b]) for _, bs in language_id.ngram_buckets([text], 256) for b in bs) for row in matrix]
+    best, prob = language_id.score_texts([text], matrix)
+    assert best[0] == int(np.argmax(scores)) and abs(prob[0] - 1 / sum(np.exp(np.array(scores) - max(scores)))) < 1e-6
+
+
 # ---- 9 personal data ----
 
 
@@ -351,6 +431,57 @@ def test_pii_bootstraps_contexts(spark):
     assert got[50] == [(20, 3, 31)] and got[51] == [] and not any(got[i] for i in range(12))
 
 
+def test_pii_candidates_of_other_shapes(spark):
+    data = [(i, f"some words here call me at +1 (743) 555-{3000 + i} thanks") for i in range(12)]
+    data += [(50, "please call me at (743) 555-7788 soon"), (51, "you may call me at 06 12 34 56 78 today"), (52, "nothing at 12 34 here")]
+    data += [(100 + i, f'set token = "{i:040x}" now') for i in range(1, 9)] + [(120, 'set token = "Zq81-77x/secret9" now'), (121, "a commit 00000000000000000000000000000000000000ff was made")]
+    data += [(200 + i, f"write to user{i}@site{i}.org for help") for i in range(8)] + [(220, "write to jane at host dot org for help")]
+    text = dict(data)
+    got = {r["doc_id"]: {(pii.ALL_KINDS[k], text[r["doc_id"]][a:b]) for a, k, b in r["added"]} for r in rows(pii.extract(spark.createDataFrame(data, "doc_id bigint, text string")))}
+    assert got[50] == {("phone", "(743) 555-7788")} and got[51] == {("phone", "06 12 34 56 78")} and not got[52] and not got[121]
+    assert got[120] == {("secret", "Zq81-77x/secret9")} and all(got[100 + i] == {("secret", f"{i:040x}")} for i in range(1, 9))
+    assert got[220] == {("email", "jane at host dot org")} and not any(got[i] for i in (*range(12), *range(200, 208)))
+
+
+def test_pii_finds_held_out_keys(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.1/documents.parquet")
+    want = {(r["doc_id"], m.start(1), m.end(1)) for r in docs.collect() for m in re.finditer(r'(?i)token = "([0-9a-f]{40})"', r["text"] or "")}
+    got = {(r["doc_id"], a, b) for r in rows(pii.extract(docs, seeds=F.crc32("value") % 4 != 2)) for a, k, b in r["added"] if k == 4}
+    assert want and len(got & want) >= 0.9 * len(want) and len(got - want) <= 0.05 * len(want)
+
+
+def brute_graph(edges, rounds, support, confident):
+    known = {v: k for _, v, k in edges if k}
+    links = {(p, v) for p, v, _ in edges}
+    best = {}
+    for _ in range(rounds):
+        best = {}
+        for p in {p for p, _ in links}:
+            values = [known.get(v) for q, v in links if q == p]
+            n, kind = max((values.count(k), k) for k in pii.ALL_KINDS)
+            if n >= support and n / (len(values) + 1) >= confident:
+                best[p] = (kind, n / (len(values) + 1))
+        scores = defaultdict(lambda: 1.0)
+        for p, v in links:
+            if p in best:
+                scores[v, best[p][0]] *= 1 - best[p][1]
+        for (v, k), miss in scores.items():
+            if 1 - miss >= confident and known.get(v, "") < k:
+                known[v] = k
+    return best
+
+
+def test_pattern_graph_by_brute_force(spark):
+    rng = random.Random(12)
+    edges = [(f"p{rng.randrange(12)}", f"v{rng.randrange(60)}") for _ in range(300)]
+    kind = {f"v{i}": "phone" for i in range(0, 60, 2)} | {f"v{i}": "card" for i in range(0, 60, 10)}
+    edges = [(p, v, kind.get(v)) for p, v in edges if not (p < "p3" and v not in kind)]
+    for rounds in (1, 3):
+        got = {r["pattern"]: (r["kind"], round(r["confidence"], 9)) for r in rows(pii.score_graph(spark.createDataFrame(edges, "pattern string, value string, kind string"), rounds, 3, 0.5))}
+        want = {p: (k, round(c, 9)) for p, (k, c) in brute_graph(edges, rounds, 3, 0.5).items()}
+        assert got.keys() == want.keys() and {p: c for p, (_, c) in got.items()} == {p: c for p, (_, c) in want.items()}
+
+
 # ---- 10 licences ----
 
 
@@ -412,6 +543,27 @@ def test_licenses_of_whole_files(spark):
     assert got == {10 * i + j: (k, ("file", "inherited")[j]) for i, k in enumerate(files) for j in (0, 1)} and len(files) == 4
 
 
+def test_licenses_inherit_along_directories(spark):
+    rng = random.Random(10)
+    notices = {"MIT": "Released under the MIT License.", "Apache-2.0": "Licensed under the Apache License, Version 2.0.", "CC0-1.0": "Released under CC0 1.0 Universal, public domain dedication."}
+    urls = [re.sub("^[a-z]+:/", "", r["url"]) for r in spark.read.parquet("/root/testdata/sf0.001/pages.parquet").select("url").collect()]
+    dirs = {"/".join(u.split("/")[:k]) for u in urls for k in range(2, len(u.split("/")))} | {f"/r{i}/a{j}/b{k}" for i in range(3) for j in range(3) for k in range(3)} | {f"/r{i}" for i in range(3)}
+    grant = {d: rng.choice(list(notices)) for d in sorted(dirs) if rng.random() < 0.4}
+    files = [(d + "/LICENSE", notices[k]) for d, k in grant.items()] + [(d + f"/f{i}.txt", "plain words only") for d in sorted(dirs) for i in range(2)] + [(u, "a page without words of that kind") for u in urls]
+    data = [(i, t, path) for i, (path, t) in enumerate(files)]
+
+    def nearest(path):
+        at = path
+        while "/" in at:
+            at = at[: at.rindex("/")]
+            if at in grant:
+                return grant[at], "file" if path == at + "/LICENSE" else "inherited"
+        return None, "none"
+
+    got = {r["doc_id"]: (r["license"], r["basis"]) for r in rows(licenses.scan_licenses(spark.createDataFrame(data, "doc_id bigint, text string, path string")))}
+    assert got == {i: nearest(path) for i, _, path in data} and len({b for _, b in got.values()}) == 3
+
+
 def test_native_plans(spark, small):
     for df in (pii.extract(small), licenses.scan_licenses(small, path_col=None)):
         plan = df._jdf.queryExecution().toString()
@@ -455,5 +607,7 @@ def test_pipeline_on_odd_rows(spark, odd, nothing):
     item = spark.read.parquet(f"{d}/benchmark.parquet").first()["text"]
     more = odd.select(*corpus_pipeline.COLUMNS).unionByName(spark.createDataFrame([(None, item, "en", "a", 1)], "doc_id bigint, text string, lang string, source string, n_chars bigint"))
     assert corpus_pipeline.decontaminated(spark, more, d).count() == ROWS_IN_ODD
+    copies = spark.createDataFrame([(i, "the same five words and some more of them", "en", "a", 1) for i in (None, None, 4, 4, 3)] + [(None, "", "en", "a", 0)] * 2, more.schema)
+    assert sorted((r["doc_id"] or 0, r["text"][:3]) for r in corpus_pipeline.near_duplicates(spark, copies, d).collect()) == [(0, ""), (0, ""), (3, "the")]
     for _, stage in corpus_pipeline.STAGES:
         assert stage(spark, nothing, d).isEmpty()
