@@ -5,23 +5,26 @@ import random
 import pytest
 from test_reason import random_rules
 
-from graph_rules.functions.rules import Rule, desugar, rules_from_df, rules_to_df
-from graph_rules.operators.kernel import Budget
-from graph_rules.operators.reason import check_implied, check_sat, model_obeys
-from graph_rules.plans.engine import check_implied_many, check_implied_parallel, check_sat_parallel, saturate_rule_table
+from graph_rules.functions.rules import Rule, desugar, parse_rules, rules_from_df, rules_to_df
+from graph_rules.operators.canonical import rule_host
+from graph_rules.operators.kernel import Budget, Conflict, Saturator, matches
+from graph_rules.operators.reason import check_implied, check_sat, model_obeys, saturate
+from graph_rules.plans.engine import check_implied_many, check_implied_parallel, check_sat_parallel, saturate_rule_table, signature_pairs
+from graph_rules.plans.planner import plan_pattern
 from graph_rules.sources.examples import IMP_CASES, SAT_CASES, skewed_rules
 
-OPTIONS = [dict(), dict(mode="replicated", workers=2), dict(mode="replicated", pipelined=False, ordered=False, workers=3),
-           dict(mode="replicated", splitting=False, share=True, simulate=False, workers=2), dict(mode="replicated", budget=Budget(None, 6), workers=2)]
+OPTIONS = [dict(model=True), dict(mode="replicated", workers=2, model=True), dict(mode="replicated", pipelined=False, ordered=False, workers=3),
+           dict(mode="replicated", share=True, simulate=False, workers=2), dict(mode="replicated", budget=Budget(None, 6), workers=2), dict(mode="replicated", budget=Budget(None, 6), workers=2, share=True)]
 
 
-@pytest.mark.parametrize("case", ["ex4", "merge_wakes", "pair_07_09"])
+@pytest.mark.parametrize("case", ["ex2a", "ex4", "existence", "pair_07_09"])
 def test_sat(spark, case):
     rules, expected = SAT_CASES[case]
     for o in OPTIONS:
         got = check_sat_parallel(spark, rules, **o)
         assert got.answer is expected, (case, o)
-        if expected and got.model is not None:
+        assert (got.model is not None) is (expected and bool(o.get("model")))
+        if got.model is not None:
             assert model_obeys(got.model, [desugar(r) for r in rules])
 
 
@@ -51,7 +54,8 @@ def test_splitting_is_counted(spark):
     split = check_sat_parallel(spark, rules, mode="replicated", budget=Budget(None, 60), workers=2)
     whole = check_sat_parallel(spark, rules, mode="replicated", splitting=False, workers=2)
     assert split.answer is whole.answer is True
-    assert split.stats.splits > 0 and split.stats.waves > whole.stats.waves and whole.stats.splits == 0
+    # both end with a wave in which the facts of all tasks meet, so leftovers show in the units and not in the waves
+    assert split.stats.splits > 0 and split.stats.units > whole.stats.units and whole.stats.splits == 0 and split.stats.matches == whole.stats.matches
 
 
 def test_rule_table(spark):
@@ -63,6 +67,55 @@ def test_rule_table(spark):
     assert set(got) == {r.rule_id for r in rules} and not all(got.values())
 
 
+def test_rule_table_joins_disconnected_rules(spark):
+    rules = parse_rules("""
+    r1: x:a, z:c, x-e->z | => x.A = 1
+    r2: x:a, y:b | x.A = 1 => y.B = 2
+    r3: y:b, w:d, y-f->w | => y.B = 3
+    """)
+    for some in (rules, rules[:2], rules[1:]):
+        want = check_sat(some).answer
+        for chunk in (1, 256):
+            assert {r["host"]: r["satisfiable"] for r in saturate_rule_table(rules_to_df(spark, some), chunk).collect()} == {r.rule_id: want for r in some}
+    assert check_sat_parallel(spark, rules).answer is False
+
+
+def test_rule_table_in_chunks(spark):
+    rng = random.Random(21)
+    for _ in range(2):
+        rules = [r for r in random_rules(rng) if r.connected()]
+        want = {r.rule_id: True for r in rules}
+        for i, r in enumerate(rules):
+            graph, s = rule_host(desugar(r), i)[0], Saturator()
+            try:
+                saturate(graph.host(), [desugar(x) for x in rules], s)
+            except Conflict:
+                want[r.rule_id] = False
+        assert {r["host"]: r["satisfiable"] for r in saturate_rule_table(rules_to_df(spark, rules), 1).collect()} == want
+
+
+def test_pairs_need_no_product(spark):
+    rules = parse_rules("""
+    a: x:a, y:b, x-e->y | =>
+    b: x:_, y:b, x-e->y | =>
+    c: x:c | =>
+    d: x:_ | =>
+    e: x:_, y:_, x-_->y | =>
+    """)
+    got = {(r["rule_id"], r["host"]) for r in signature_pairs(rules_to_df(spark, rules)).collect()}
+    may = {(r.rule_id, h.rule_id) for r in rules for h in rules if any(True for _ in matches(rule_host(h)[0].host(), plan_pattern(r.pattern)))}
+    assert may <= got and not {("a", "c"), ("c", "a"), ("a", "e"), ("e", "c"), ("a", "b")} & got
+
+
+def test_early_stop_and_fit(spark):
+    from graph_rules.experiments import scalability_fit
+
+    rules = [*skewed_rules(3), *SAT_CASES["ex2b"][0]]
+    assert check_sat_parallel(spark, rules, workers=2).answer is False
+    c, worst = scalability_fit([(1, 10.0), (2, 5.0), (4, 2.5)], 10.0)
+    assert abs(c - 1) < 1e-9 and abs(worst - 1) < 1e-9
+
+
 def test_minimize(spark):
     from graph_rules.plans.engine import minimize_parallel
     from graph_rules.sources.examples import WORKED

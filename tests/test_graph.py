@@ -6,7 +6,7 @@ import pytest
 from pyspark.sql import functions as F
 from test_reason import random_rules
 
-from graph_rules.functions.rules import parse_rule
+from graph_rules.functions.rules import parse_rule, parse_rules, rules_from_df
 from graph_rules.functions.values import tag, tagged
 from graph_rules.operators.canonical import canonical_host
 from graph_rules.operators.components import connected_components
@@ -14,6 +14,7 @@ from graph_rules.operators.kernel import matches
 from graph_rules.operators.matching import frontier_matches, match_pattern, neighborhood
 from graph_rules.operators.reason import check_sat
 from graph_rules.operators.simulation import simulation, simulation_df
+from graph_rules.operators import validate
 from graph_rules.operators.validate import is_model, most_violated, obeys, summary, violations, violations_all
 from graph_rules.plans.planner import plan_pattern
 from graph_rules.plans.schedule import rule_dependencies, rule_dependencies_df
@@ -188,3 +189,98 @@ def test_entry_points():
     import __spark_entry__ as e
 
     assert set(e.oracle_sql()) <= set(e.queries())
+
+
+def test_simulation_goes_on_to_the_fixpoint(spark):
+    from graph_rules.operators.simulation import simulation_df
+
+    n = 12
+    nodes = spark.createDataFrame([(i, "a", {}) for i in range(n)], "node_id bigint, label string, attrs map<string,string>")
+    edges = spark.createDataFrame([(i, i + 1, "e") for i in range(n - 1)], "src bigint, dst bigint, label string")
+    assert simulation_df(PropertyGraph(nodes, edges), parse_rule("p: x:a, x-e->x | =>").pattern).isEmpty()
+
+
+def test_rule_sets_in_one_plan_agree_with_single_plans(spark, small_dir):
+    g = commerce_graph(spark, small_dir)
+    rules = parse_rules("""
+    a: x:nation, y:region, z:region, x-in_region->y, x-in_region->z | => y.name = z.name
+    b: x:customer, y:order, x-placed->y | y.status = F => y.priority = x.segment, x.name = x.name
+    c: x:_, y:part, x-contains->y | y.size = 7 => y.brand = y.brand, false
+    d: x:part, y:part | x.name = y.name, x.type = y.type => x.brand = y.brand
+    e: x:region |  => x.name = x.name
+    f: x:supplier | x.name = nobody => false
+    """)
+    both = lambda df: sorted((r["rule_id"], tuple(r["binding"])) for r in df.collect())
+    assert both(validate.table_violations(g, rules)) == both(validate.violations_all(g, rules))
+    one = {r["rule_id"]: tuple(r)[1:] for r in validate.summary(g, rules).collect()}
+    assert {r["rule_id"]: tuple(r)[1:] for r in validate.table_summary(g, rules).collect()} == one
+    for empty in (validate.violations_all(g, []), validate.summary(g, []), validate.table_violations(g, []), validate.table_summary(g, [])):
+        assert empty.isEmpty()
+
+
+def test_special_rules(spark, small_dir):
+    from graph_rules.functions.rules import cfd_rule, egd_rule, fd_rule
+
+    g = commerce_graph(spark, small_dir)
+    parts = [r.asDict() for r in spark.read.parquet(f"{small_dir}/part.parquet").collect()]
+    want = sum(a["p_name"] == b["p_name"] and a["p_type"] == b["p_type"] and a["p_brand"] != b["p_brand"] for a in parts for b in parts)
+    assert validate.violations(g, fd_rule("fd", "part", ["name", "type"], ["brand"])).count() == want
+    assert validate.violations(g, cfd_rule("cfd", "part", {"size": 7}, {"brand": "Brand#11"})).count() == sum(p["p_size"] == 7 and p["p_brand"] != "Brand#11" for p in parts)
+    p = parse_rule("p: x:order, y:part, z:part, x-contains->y, x-contains->z | =>").pattern
+    rule = egd_rule("egd", p, parse_rule("q: x:order, y:part, z:part | y.size = z.size =>").premise, ("y", "brand"), ("z", "brand"))
+    assert str(rule).endswith("y.size = z.size => y.brand = z.brand") and validate.violations(g, rule, True).count() > 0
+
+
+def test_texts_and_turns_have_ids_of_their_own(spark, tmp_path):
+    from graph_rules.sources.graph import dialogue_graph, document_graph
+
+    spark.createDataFrame([(0, 5000, "user", "a"), (0, 4096, "assistant", "b"), (1, 0, "user", "c")], "conv_id bigint, turn bigint, role string, text string").write.parquet(f"{tmp_path}/conversations.parquet")
+    g = dialogue_graph(spark, str(tmp_path))
+    assert g.nodes_with("turn").select("node_id").distinct().count() == 3
+    spark.createDataFrame([(i, t, "en", "s", 1) for i, t in enumerate(["x", "y", "x", None, ""])], "doc_id bigint, text string, lang string, source string, n_chars bigint").write.parquet(f"{tmp_path}/documents.parquet")
+    spark.createDataFrame([], "doc_id bigint, quality int, toxic int").write.parquet(f"{tmp_path}/labels.parquet")
+    g = document_graph(spark, str(tmp_path))
+    assert g.nodes_with("text").count() == 3 and g.edges_with("has_text").count() == 4
+
+
+def test_miner_finds_rules_that_hold(spark, small_dir):
+    from graph_rules.sources import generate
+    from graph_rules.sources.graph import dialogue_graph
+
+    g = dialogue_graph(spark, small_dir)
+    mined = generate.mine_rules(g, 10)
+    assert mined and validate.table_violations(g, mined).isEmpty()
+    assert [r.rule_id for _, r in generate.hold_one_out(mined)] == [r.rule_id for r in mined]
+    kept, found = validate.detect_minimized(g, [*mined, *generate.weakened(mined, 3)])
+    assert len(kept) <= len(mined) and found.isEmpty()
+    banded = generate.with_bands(g, {"turn": [2.0, 4.0]})
+    assert {r["v"] for r in banded.nodes_with("turn").selectExpr("attrs['turn_band'] as v").distinct().collect()} <= {"i:0", "i:1", "i:2"}
+
+
+def test_stream_rule_on_table_and_stream_agree(spark, small_dir, tmp_path):
+    from graph_rules.sources.graph import activity_graph
+    from graph_rules.streaming.events import late_rows, read_events, stream_violations
+
+    rule = parse_rule("s: x:customer, y:event, z:event, x-did->y, x-did->z | y.type = signup, z.type = signup => y.value = z.value")
+    spark.read.parquet(f"{small_dir}/events.parquet").write.parquet(str(tmp_path / "in"))
+    users = activity_graph(spark, small_dir).nodes_with("customer")
+    batch = spark.read.parquet(str(tmp_path / "in")).withColumn("ts", F.col("ts").cast("timestamp"))
+    want = sorted(tuple(r)[:3] for r in stream_violations(batch, users, rule, "1 day").collect())
+    found = stream_violations(read_events(spark, str(tmp_path / "in")), users, rule, "1 day", "400 days").select("x", "y", "z")
+    query = found.writeStream.format("memory").queryName("broken").option("checkpointLocation", str(tmp_path / "cp")).outputMode("append").trigger(availableNow=True).start()
+    query.awaitTermination()
+    assert sorted(tuple(r) for r in spark.table("broken").collect()) == want and want and late_rows(query) == 0
+
+
+def test_rule_files_and_views(spark, small_dir, tmp_path):
+    from graph_rules.functions.sql import read_rules, register_rules, write_rules
+
+    lines = "# rules\n\na: x:nation, y:region, x-in_region->y | => y.name = y.name\nb: x:region |  => false\n"
+    (tmp_path / "rules.txt").write_text(lines)
+    table = read_rules(spark, str(tmp_path / "rules.txt"))
+    write_rules(table, str(tmp_path / "out"))
+    rules = rules_from_df(read_rules(spark, str(tmp_path / "out"), "parquet").orderBy("rule_id"))
+    assert rules == parse_rules(lines)
+    register_rules(commerce_graph(spark, small_dir), rules)
+    assert [tuple(r) for r in spark.sql("select rule_id, count(*) from rule_violations group by 1").collect()] == [("b", 5)]
+    assert spark.sql("select * from pattern_matches where rule_id = 'a'").count() == 25
