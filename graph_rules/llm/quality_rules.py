@@ -5,7 +5,7 @@ from the counts alone (``noise``); so the spread of a row is the scatter of its
 directions in which most texts of a group are constant: they keep the noise and nothing else, no floor is set by hand.
 
 For each group the minimum covariance determinant estimate is found by concentration steps over all rows until the determinant
-settles: distances go into fine bins, moments are summed per group and bin, and the bins that hold the nearest ``SHARE`` of the rows
+settles: distances go into fine bins, moments are summed per group and bin (a few hundred rows a group), and the bins that hold the nearest ``SHARE`` of the rows
 give the next estimate, scaled to be consistent for normal data.  Sums combine before the shuffle, so a group of any size never meets
 in one task.  Each group starts from medians and from classical moments and keeps the smaller determinant; one reweighting step over
 the rows within the 0.975 quantile follows.  A (language, source) with few rows uses the estimate of its language, then of all rows; rows
@@ -20,6 +20,7 @@ from __future__ import annotations
 
 import math
 from collections.abc import Iterator
+from functools import reduce
 
 import numpy as np
 import pandas as pd
@@ -29,7 +30,7 @@ from ..plans.staging import Staged
 from .text_stats import text_counts
 
 MIN_WORDS, MAX_REPEAT_PERCENT = 10, 20
-SHARE, MAX_STEPS, SETTLED, MIN_GROUP = 0.75, 30, 1e-4, 200
+SHARE, MAX_STEPS, SETTLED, MIN_GROUP = 0.75, 30, 0.01, 200
 NAMES = ("symbols", "length", "repeats", "marks", "upper", "lines")
 _P = len(NAMES)
 _BINS = 24.0
@@ -81,13 +82,16 @@ def noise() -> list[Column]:
     return [0.25 / chars, 0.0625 / words, 2.5 / words, 0.25 / words, 0.25 / chars, 0.25 / F.greatest(F.col("n_lines"), F.lit(1))]
 
 
-_MODEL = "grp string, start int, n bigint, center array<double>, scatter array<double>, noise array<double>, precision array<double>, logdet double"
+_MODEL = "grp string, start int, n bigint, center array<double>, scatter array<double>, noise array<double>, precision array<double>, logdet double, fell double"
+_COLUMNS = ["grp", "start", "n", "center", "scatter", "noise", "precision", "logdet", "fell"]
 _XS, _VS = [f"x{i}" for i in range(_P)], [f"v{i}" for i in range(_P)]
+_SUMS = ["n", *[f"s{i}" for i in range(_P)], *[f"q{i}_{j}" for i in range(_P) for j in range(i, _P)]]
 
 
-def _row(grp, start: int, n: int, center: np.ndarray, scatter: np.ndarray, noise_: np.ndarray) -> tuple:
+def _row(grp, start: int, n: int, center: np.ndarray, scatter: np.ndarray, noise_: np.ndarray, was: float = np.inf) -> tuple:
     whole = scatter + np.diag(noise_)
-    return (grp, start, n, center.tolist(), scatter.ravel().tolist(), list(noise_), np.linalg.inv(whole).ravel().tolist(), float(np.linalg.slogdet(whole)[1]))
+    logdet = float(np.linalg.slogdet(whole)[1])
+    return (grp, start, n, center.tolist(), scatter.ravel().tolist(), list(noise_), np.linalg.inv(whole).ravel().tolist(), logdet, was - logdet)
 
 
 def _distance() -> Column:
@@ -125,29 +129,35 @@ def _moments(rows: DataFrame, *keys: str) -> DataFrame:
     return rows.groupBy(*keys).agg(F.count("*").alias("n"), *sums)
 
 
-def _estimate(pdf: pd.DataFrame) -> tuple[int, np.ndarray, np.ndarray]:
-    n = int(pdf["n"].sum())
-    mean = np.array([pdf[f"s{i}"].sum() for i in range(_P)]) / n
+def _estimate(sums: np.ndarray) -> tuple[int, np.ndarray, np.ndarray]:
+    """Count, mean and covariance from one row of sums, or several added up."""
+    total = np.atleast_2d(sums).sum(axis=0)
+    n, mean = int(total[0]), total[1: 1 + _P] / total[0]
     cov = np.zeros((_P, _P))
-    for i in range(_P):
-        for j in range(i, _P):
-            cov[i, j] = cov[j, i] = pdf[f"q{i}_{j}"].sum() / n - mean[i] * mean[j]
+    cov[np.triu_indices(_P)] = total[1 + _P:] / total[0]
+    cov = cov + np.triu(cov, 1).T - np.outer(mean, mean)
     np.fill_diagonal(cov, np.maximum(np.diag(cov), 0))
     return n, mean, cov
 
 
-def _concentrate(pdf: pd.DataFrame) -> pd.DataFrame:
-    """Next estimate of a (group, start) from the moments of its distance bins."""
-    pdf = pdf.sort_values("bin")
-    total = int(pdf["n"].sum())
-    keep = pdf["n"].cumsum() - pdf["n"] < SHARE * total  # whole bins until the share is reached
-    n, mean, cov = _estimate(pdf[keep])
-    first = pdf.iloc[0]
-    return pd.DataFrame([_row(first["grp"], int(first["start"]), total, mean, consistency(n / total) * cov, np.array(first["noise"]))],
-                        columns=["grp", "start", "n", "center", "scatter", "noise", "precision", "logdet"])
+def nearest_bins(bins: np.ndarray, share: float = SHARE) -> np.ndarray:
+    """The rows (bin, count, sums) of the nearest bins, whole ones, until the share is reached."""
+    bins = bins[np.argsort(bins[:, 0])]
+    return bins[np.cumsum(bins[:, 1]) - bins[:, 1] < share * bins[:, 1].sum()]
+
+
+def _concentrate(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    """Next estimate of each (group, start) from the moments of its distance bins."""
+    for pdf in batches:
+        out = []
+        for r in pdf.itertuples():
+            bins = np.stack(r.bins)
+            total, (n, mean, cov) = int(bins[:, 1].sum()), _estimate(nearest_bins(bins)[:, 1:])
+            out.append(_row(r.grp, r.start, total, mean, consistency(n / total) * cov, np.array(r.noise), r.was))
+        yield pd.DataFrame(out, columns=_COLUMNS)
 
 
-def _first(rows: DataFrame) -> DataFrame:
+def _first(rows: DataFrame, parts: int) -> DataFrame:
     """Two starts a group: medians with quartile spreads, and the classical moments."""
     middle = rows.groupBy("grp").agg(*[F.percentile_approx(x, [0.25, 0.5, 0.75], 1000).alias(f"p{i}") for i, x in enumerate(_XS)],
                                      F.array(*[F.percentile_approx(v, 0.5, 1000) for v in _VS]).alias("noise"))
@@ -158,39 +168,43 @@ def _first(rows: DataFrame) -> DataFrame:
             for k in range(len(pdf)):
                 r = pdf.iloc[k]
                 quart, usual = np.array([r[f"p{i}"] for i in range(_P)], float), np.array(r["noise"], float)
-                n, mean, cov = _estimate(pdf.iloc[k: k + 1])
+                n, mean, cov = _estimate(r[_SUMS].to_numpy(float))
                 out += [_row(r["grp"], 0, n, quart[:, 1], np.diag(np.square((quart[:, 2] - quart[:, 0]) / 1.349)), usual), _row(r["grp"], 1, n, mean, cov, usual)]
-            yield pd.DataFrame(out, columns=["grp", "start", "n", "center", "scatter", "noise", "precision", "logdet"])
+            yield pd.DataFrame(out, columns=_COLUMNS)
 
-    return middle.join(_moments(rows, "grp"), "grp").mapInPandas(starts, _MODEL)
+    return middle.join(_moments(rows, "grp"), "grp").coalesce(parts).mapInPandas(starts, _MODEL)
 
 
-def robust_models(rows: DataFrame, max_steps: int = MAX_STEPS) -> Staged:
-    """(grp, center, scatter) of each group of ``rows`` (grp, x0.., v0..); the determinant falls from step to step, so ``max_steps`` is a stop that settled data never reach."""
-    models = Staged(_first(rows), "mcd")
+def robust_models(rows: DataFrame, n_groups: int, max_steps: int = MAX_STEPS) -> Staged:
+    """(grp, center, scatter) of each group of ``rows`` (grp, x0.., v0..).
+
+    The determinant falls from step to step; a (group, start) takes part until it falls by less than ``SETTLED``, so ``max_steps`` is a stop that is not met.
+    """
+    parts = max(4, -(-n_groups // 20_000))  # tasks for the small matrices
+    active, settled = Staged(_first(rows, parts), "mcd"), []
     for _ in range(max_steps):
-        binned = rows.join(models.df.select("grp", "start", "center", "precision", "noise"), "grp").select(
-            "grp", "start", "noise", *_XS, F.floor(F.log1p(_distance()) * _BINS).cast("int").alias("bin"))
-        new = Staged(_moments(binned, "grp", "start", "noise", "bin").groupBy("grp", "start").applyInPandas(_concentrate, _MODEL), "mcd")
-        moved = new.df.select("grp", "start", "logdet").join(models.df.select("grp", "start", F.col("logdet").alias("was")), ["grp", "start"]).agg(
-            F.max(F.col("was") - F.col("logdet")).alias("d")).first()["d"]
-        models.drop()
-        models = new
-        if moved is None or moved < SETTLED:
+        binned = rows.join(active.df.select("grp", "start", "center", "precision"), "grp").select(
+            "grp", "start", *_XS, F.floor(F.log1p(_distance()) * _BINS).cast("int").alias("bin"))
+        bins = _moments(binned, "grp", "start", "bin").groupBy("grp", "start").agg(F.collect_list(F.array(*[F.col(c).cast("double") for c in ("bin", *_SUMS)])).alias("bins"))
+        new = Staged(bins.join(active.df.select("grp", "start", "noise", F.col("logdet").alias("was")), ["grp", "start"]).coalesce(parts).mapInPandas(_concentrate, _MODEL), "mcd")
+        active.drop()
+        settled.append(new)
+        active = Staged(new.df.where(F.col("fell") >= SETTLED), "mcd-active")
+        if active.df.isEmpty():
             break
-    best = Staged(models.df.groupBy("grp").agg(F.min_by(F.struct("center", "scatter", "noise"), F.struct("logdet", "start")).alias("m")).select("grp", "m.*"), "mcd-best")
-    models.drop()
+        settled[-1].df = new.df.where(F.col("fell") < SETTLED)
+    done = reduce(DataFrame.unionByName, [t.df for t in settled])
+    best = Staged(done.groupBy("grp").agg(F.min_by(F.struct("center", "scatter"), F.struct("logdet", "start")).alias("m")).select("grp", "m.*"), "mcd-best")
+    for t in (active, *settled):
+        t.drop()
     near = rows.join(best.df, "grp").where(own_distance() <= REWEIGHT)
 
     def rescaled(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for pdf in batches:
-            out = []
-            for k in range(len(pdf)):
-                _, mean, cov = _estimate(pdf.iloc[k: k + 1])
-                out.append((pdf["grp"].iloc[k], mean.tolist(), (consistency(0.975) * cov).ravel().tolist()))
-            yield pd.DataFrame(out, columns=["grp", "center", "scatter"])
+            found = [_estimate(x) for x in pdf[_SUMS].to_numpy(float)]
+            yield pd.DataFrame({"grp": pdf["grp"], "center": [m.tolist() for _, m, _ in found], "scatter": [(consistency(0.975) * c).ravel().tolist() for *_, c in found]})
 
-    out = Staged(_moments(near, "grp").mapInPandas(rescaled, "grp string, center array<double>, scatter array<double>"), "mcd-reweighted")
+    out = Staged(_moments(near, "grp").coalesce(parts).mapInPandas(rescaled, "grp string, center array<double>, scatter array<double>"), "mcd-reweighted")
     best.drop()
     return out
 
@@ -218,7 +232,7 @@ def apply_quality_rules(docs: DataFrame, id_col: str = "doc_id", text_col: str =
                           F.array_compact(F.array(F.when(F.col("n") >= min_group, F.col("g2")), F.when(F.col("thin") & (F.col("n1") >= min_group), F.col("g1")),
                                                   F.lit("") if lost else F.lit(None).cast("string"))).alias("groups"))
     spread = good.join(use, F.col("g2") == F.col("__g2")).select(F.explode("groups").alias("grp"), *_XS, *_VS)
-    models = robust_models(spread)
+    models = robust_models(spread, sized.df.count() + sized.df.select("g1").distinct().count() + 1)
     out = base.df.join(use.select("__g2", "use"), F.col("g2") == F.col("__g2"), "left").join(models.df, F.col("use") == F.col("grp"), "left")
     out = out.withColumn("distance", F.when(~F.col("base_failed"), F.nanvl(own_distance(), F.lit(None).cast("double"))))
     return out.select(
