@@ -51,12 +51,12 @@ class Staged:
         self.spark = df.sparkSession
         self.path = f"{shared_dir(self.spark)}/staged-{name}-{uuid.uuid4().hex}"
         path, fs = _path(self.spark, self.path)
-        fs.deleteOnExit(path)
         try:
             df.write.parquet(self.path, partitionBy=list(partition_by) or None)
         except Exception:  # a cancelled or failed job leaves nothing behind
             fs.delete(path, True)
             raise
+        fs.deleteOnExit(path)  # takes only paths that exist
         self.df = self.spark.read.schema(df.schema).parquet(self.path)
         if _scopes:
             _scopes[-1].append(self)
