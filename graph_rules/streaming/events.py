@@ -11,6 +11,7 @@ from ..functions.rules import Rule, rules_from_df
 from ..functions.values import tagged
 from ..operators.matching import holds
 from ..operators.reason import Verdict, check_sat
+from ..plans.engine import saturate_rule_table
 from ..sources.graph import node_key
 
 EVENTS = T.StructType([T.StructField("event_id", T.LongType()), T.StructField("ts", T.TimestampNTZType()), T.StructField("user_id", T.LongType()),
@@ -86,21 +87,29 @@ class RuleStream:
     """Satisfiability of rules that arrive in batches.
 
     Verdicts do not depend on the order of rules, so a late rule does no harm.  Unsatisfiable is final; satisfiable is provisional.  The rules so
-    far are the state, kept as a table.
+    far are the state, kept as a table; up to ``driver_rules`` of them are decided on the driver, with a trace, more by the table form without gathering them.
+    Classes are not kept between batches: each batch saturates anew.
     """
 
-    def __init__(self, spark: SparkSession, path: str):
-        self.spark, self.path = spark, path
+    def __init__(self, spark: SparkSession, path: str, driver_rules: int = 5000):
+        self.spark, self.path, self.driver_rules = spark, path, driver_rules
         self.verdict: Verdict | None = None
 
+    def table(self) -> DataFrame:
+        return self.spark.read.parquet(self.path).dropDuplicates(["rule_id"])
+
     def rules(self) -> list[Rule]:
-        return rules_from_df(self.spark.read.parquet(self.path).dropDuplicates(["rule_id"]))
+        return rules_from_df(self.table())
 
     def take(self, batch: DataFrame, batch_id: int) -> None:
         if self.verdict is not None and not self.verdict.answer:
             return
         batch.select("rule_id", "pattern", "premise", "consequence").write.mode("append").parquet(self.path)
-        self.verdict = check_sat(self.rules())
+        if self.table().count() <= self.driver_rules:
+            self.verdict = check_sat(self.rules())
+        else:
+            fine = saturate_rule_table(self.table()).where("not satisfiable").isEmpty()
+            self.verdict = Verdict("satisfiability", fine, "none" if fine else "conflict")
 
     def start(self, stream: DataFrame, checkpoint: str) -> StreamingQuery:
         return stream.writeStream.foreachBatch(self.take).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()

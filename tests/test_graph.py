@@ -177,12 +177,13 @@ def test_rule_stream(spark, tmp_path):
     from graph_rules.functions.rules import rules_to_df
     from graph_rules.streaming.events import RuleStream
 
-    state = RuleStream(spark, str(tmp_path / "rules"))
-    answers = []
-    for i, r in enumerate(SAT_CASES["ex4"][0]):
-        state.take(rules_to_df(spark, [r]), i)
-        answers.append(state.verdict.answer)
-    assert answers == [True, True, False]
+    for name, many in (("rules", 5000), ("more", 1)):
+        state = RuleStream(spark, str(tmp_path / name), many)
+        answers = []
+        for i, r in enumerate(SAT_CASES["ex4"][0]):
+            state.take(rules_to_df(spark, [r]), i)
+            answers.append(state.verdict.answer)
+        assert answers == [True, True, False]
 
 
 def test_entry_points():
