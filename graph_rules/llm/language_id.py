@@ -5,8 +5,9 @@ rows, of ``TRAIN_ROWS`` expected rows a language; tasks pre-aggregate their coun
 log-probabilities (languages x ``BUCKETS``) is broadcast after a check of its size, and whole texts
 are scored in batches: one gather and one grouped sum a language.
 
-Defined results: null text and text without a letter give ``und`` with score 0; so does everything if nothing can be
-learned; ties go to the language that sorts first; repeated rows are scored each.
+Defined results: null or empty text and text without a letter give ``und`` with score 0; so does everything if nothing can be
+learned; very long texts are scored whole; ties go to the language that sorts first; repeated rows are scored each; an empty table gives no rows; other columns,
+whatever their names, are ignored.
 """
 
 from __future__ import annotations
@@ -61,10 +62,11 @@ def train(docs: DataFrame, text_col: str = "text", lang_col: str = "lang", id_co
     """(languages, matrix of log-probabilities) learned from ``docs`` with text and language."""
     rows = docs.where(F.col(text_col).isNotNull() & F.col(lang_col).isNotNull()).select(
         F.col(lang_col).alias("lang"), F.col(text_col).alias("text"), F.xxhash64(F.lit(5), F.col(id_col)).alias("h"))
-    sizes = {r["lang"]: r["n"] for r in rows.groupBy("lang").agg(F.count("*").alias("n")).collect()}
+    most = MATRIX_BYTES // (buckets * 4)  # languages that the matrix may hold, checked before they are gathered
+    sizes = {r["lang"]: r["n"] for r in rows.groupBy("lang").agg(F.count("*").alias("n")).limit(most + 1).collect()}
     langs = sorted(sizes)
-    if len(langs) * buckets * 4 > MATRIX_BYTES:
-        raise ValueError(f"{len(langs)} languages x {buckets} buckets exceed the matrix bound of {MATRIX_BYTES} bytes")
+    if len(langs) > most:
+        raise ValueError(f"more than {most} languages x {buckets} buckets exceed the matrix bound of {MATRIX_BYTES} bytes")
     if not langs:
         return [], np.zeros((0, buckets), np.float32)
     number = {x: i for i, x in enumerate(langs)}

@@ -8,8 +8,9 @@ of looked-up values, by vectorised additions, through the logistic function.
 The model is fitted on the driver on a bounded, seeded sample of ``TRAIN_ROWS`` expected labelled
 rows, of which only the counts are collected.
 
-Defined results: null and empty texts get the score of their (zero) counts; null labels are not learned from;
-without labels, or with one class only, the score is the smoothed base rate; repeated rows are scored each.
+Defined results: null and empty texts get the score of their (zero) counts; very long texts are counted whole; null labels are not learned from;
+without labels, or with one class only, the score is the smoothed base rate; repeated rows are scored each, rows that repeat an id learn with each of its labels;
+equal gains go to the first cut; an empty table gives no rows; other columns are ignored.
 """
 
 from __future__ import annotations
