@@ -21,14 +21,14 @@ from collections.abc import Iterator
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame, functions as F
+from pyspark.sql import DataFrame, functions as F, types as T
 
 from ..plans.staging import Staged
 from .columns import fresh
 from .words import mix
 
 MIN_CHARS, MIN_DOCS = 40, 5
-SLICE_HASHES, FILTER_BYTES, TABLE_BYTES, SALTS = 4_000_000, 64 << 20, 16 << 20, 64
+SLICE_HASHES, FILTER_BYTES, TABLE_BYTES, SALTS, PART = 4_000_000, 64 << 20, 16 << 20, 64, 256
 _UPPER, _LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 _SPACES = " \t\n\x0b\f\r"
 _TABLE = str.maketrans(_UPPER, _LOWER)
@@ -175,19 +175,26 @@ def drop_repeated_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     if size <= table_bytes:  # no text leaves its task
         shipped = docs.sparkSession.sparkContext.broadcast({r["key"]: r["keeper"] for r in table.df.toLocalIterator()})
 
-        @F.pandas_udf("struct<text string, n_lines bigint, n_dropped bigint>")
-        def rewrite(ids: pd.Series, text: pd.Series) -> pd.DataFrame:
-            keepers, out = shipped.value, []
-            for i, t in zip(ids, text, strict=True):
-                i = None if pd.isna(i) else int(i)
-                out.append(_without(t, lambda k, i=i: k in keepers and keepers[k] != i, min_chars))
-            return pd.DataFrame(out, columns=["text", "n_lines", "n_dropped"])
-
-        done = docs.select(*[F.col(f"`{c}`") for c in names]).withColumn(new, rewrite(given.cast("bigint").cast("string"), text))
+        given_at, text_at = names.index(id_col), names.index(text_col)
+
+        def rewrite(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            keepers = shipped.value
+            for batch in batches:
+                for lo in range(0, batch.num_rows, PART):  # few texts at a time as Python strings
+                    part = batch.slice(lo, PART)
+                    ids, texts = part.column(given_at).to_pylist(), part.column(text_at).to_pylist()
+                    out = [_without(t or "", lambda k, i=i: k in keepers and keepers[k] != i, min_chars) for i, t in zip(ids, texts, strict=True)]
+                    columns = [pa.array([o[0] for o in out], pa.string()) if c == text_at else part.column(c) for c in range(part.num_columns)]
+                    yield pa.RecordBatch.from_arrays([*columns, pa.array([o[1] for o in out], pa.int64()), pa.array([o[2] for o in out], pa.int64())], names=[*names, "n_lines", "n_dropped"])
+
+        kept = docs.select(*[F.col(f"`{c}`") for c in names])
+        done = kept.mapInArrow(rewrite, T.StructType([*(T.StructField(f.name, T.StringType() if f.name == text_col else f.dataType) for f in kept.schema.fields),
+                                                      T.StructField("n_lines", T.LongType()), T.StructField("n_dropped", T.LongType())]))
         suspects.drop()
+        return done
     else:  # keys in salted parts: a line that a third of the documents hold is spread over tasks
         salt = F.pmod(F.xxhash64("doc_id"), F.lit(SALTS))
-        spread = table.df.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).cast("bigint"))
+        spread = table.df.withColumn("salt", F.explode(F.sequence(F.lit(0).cast("bigint"), F.lit(SALTS - 1).cast("bigint"))))
         lost = suspects.df.withColumn("salt", salt.cast("bigint")).join(spread, ["key", "salt"]).where(~F.col("doc_id").eqNullSafe(F.col("keeper")))
         drops = Staged(lost.groupBy("doc_id").agg(F.collect_set("key").alias(drop)), "dropped-lines")
         suspects.drop()
