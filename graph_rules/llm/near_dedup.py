@@ -4,7 +4,7 @@ Every text becomes the set of its distinct five-word shingles.  One hash functio
 ROWS`` bins with the smallest hash falling into each; an empty bin borrows from the first filled bin
 in its own random order (optimal densification).  Bands of bins are buckets.  A bucket proposes only
 star edges, from its members to one centre, confirmed on the full sets.  The centre is the member that shares the most buckets with others, the
-text the copies are nearest to; a second star takes such a centre outside the first one's component.  What the stars leave open, a bucket whose
+text the copies are nearest to.  What the stars leave open, a bucket whose
 members lie in several components, is settled by comparing members of different components inside a join: large buckets are cut into blocks of
 ``BLOCK`` members and each pair of blocks is a join key of its own, so no task gets more than a block pair at a time.  A pair is dropped there without a row if the bits of one
 set that miss in the other bound their overlap below the similarity, which loses no link, or, for sets of ``LARGE`` shingles and more, whose bitmaps are full, if fewer than
@@ -33,7 +33,7 @@ from ..plans.staging import Staged
 from .words import chunks, mix, shingle_sets
 
 BANDS, ROWS, WIDTH, PERCENT, BITS = 28, 4, 5, 75, 2048
-BLOCK, LARGE = 512, 1024
+BLOCK, LARGE, TASK_PAIRS = 512, 1024, 1_000_000
 _U = np.uint64
 
 
@@ -116,11 +116,16 @@ def bitmap(hashes: np.ndarray, bits: int = BITS) -> np.ndarray:
     return out
 
 
-def _most_shared(n: str, bits: str, cn: str, cbits: str) -> Column:
-    """Upper bound of the overlap of two sets by their sizes and bitmaps, written out so that it compiles."""
+def _missing(bits: str, cbits: str, words: range) -> Column:
+    """At least so many members of one set miss in the other, by some words of their bitmaps; written out so that it compiles."""
     word = lambda c, i: F.get(F.col(c), F.lit(i))
-    missing = lambda x, y: reduce(Column.__add__, [F.bit_count(word(x, i).bitwiseAND(F.bitwise_not(word(y, i)))) for i in range(BITS // 64)])
-    return F.least(F.col(n) - missing(bits, cbits), F.col(cn) - missing(cbits, bits))
+    return reduce(Column.__add__, [F.bit_count(word(bits, i).bitwiseAND(F.bitwise_not(word(cbits, i)))) for i in words])
+
+
+def _may_reach(percent: int, words: range) -> Column:
+    """Whether the bitmaps allow the similarity: neither set may miss more than what it leaves of an overlap of percent / (100 + percent) of both sizes."""
+    spare = lambda n: F.lit(100 + percent) * F.col(n) - F.lit(percent) * (F.col("n") + F.col("cn"))
+    return (F.lit(100 + percent) * _missing("bits", "cbits", words) <= spare("n")) & (F.lit(100 + percent) * _missing("cbits", "bits", words) <= spare("cn"))
 
 
 def _differing(words: int, sig: str, csig: str) -> Column:
@@ -197,30 +202,30 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
         wanted.withColumnRenamed("rep", "doc_id"), "doc_id", "left_semi").dropDuplicates(["doc_id", "text"])
     sets = Staged(full_sets(picked, width), "sets")
     roots = Staged(wanted.select("rep", F.col("rep").alias("root")), "roots")
-    for turn in ("first", "second", "last"):
+    for turn in ("first", "last"):
         now = members.df.join(roots.df, "rep")
-        open_ = Staged(now.groupBy("bucket").agg(F.min("root").alias("lo"), F.max("root").alias("hi"), F.min("turn").alias("top"), F.min_by("root", "turn").alias("taken")).where(
-            F.col("lo") != F.col("hi")).select("bucket", "top", "taken"), "open")
-        current = now.join(open_.df, "bucket")
+        open_ = Staged(now.groupBy("bucket").agg(F.min("root").alias("lo"), F.max("root").alias("hi"), F.min("turn").alias("top"), F.count("*").alias("size")).where(
+            F.col("lo") != F.col("hi")).select("bucket", "top", "size"), "open")
+        current = now.join(open_.df.drop("size"), "bucket")
         if turn == "last":
             # an id with several rows has several sets: sizes and bits come from the same one
-            current = current.drop("n", "top", "taken").join(sets.df.select(F.col("doc_id").alias("rep"), F.size("shingles").alias("n"), "bits"), "rep").join(
+            current = current.drop("n", "top").join(sets.df.select(F.col("doc_id").alias("rep"), F.size("shingles").alias("n"), "bits"), "rep").join(
                 classes.df.select("rep", "sig").groupBy("rep").agg(F.first("sig").alias("sig")), "rep")
-            current, centres = _in_blocks(current, block)
+            pairs = open_.df.agg(F.coalesce(F.sum(F.col("size") * F.col("size")), F.lit(0)).alias("p")).first()["p"] // 2
+            tasks = max(1, min(20_000, -(-pairs // TASK_PAIRS)))  # by comparisons, not by bytes
             at = ["bucket", "i", "j"]
+            current, centres = (side.repartition(tasks, *at) for side in _in_blocks(current, block))
         else:
-            centres = current.where(F.col("turn") == F.col("top")) if turn == "first" else current.where(F.col("root") != F.col("taken")).join(
-                current.where(F.col("root") != F.col("taken")).groupBy("bucket").agg(F.min("turn").alias("turn")), ["bucket", "turn"])
+            centres = current.where(F.col("turn") == F.col("top"))
             at = ["bucket"]
         centres = centres.select(*[F.col(c).alias(f"at_{c}") for c in at], F.col("rep").alias("centre"), F.col("n").alias("cn"), F.col("root").alias("croot"),
                                  F.col("turn").alias("cturn"), *([F.col("bits").alias("cbits"), F.col("sig").alias("csig")] if turn == "last" else []))
         near = (F.col("root") != F.col("croot")) & (F.lit(100) * F.least("n", "cn") >= F.lit(percent) * F.greatest("n", "cn"))
         if turn == "last":
             later = (F.col("i") < F.col("j")) | (F.col("turn") > F.col("cturn")) | ((F.col("turn") == F.col("cturn")) & (F.col("rep") > F.col("centre")))
-            most = _most_shared("n", "bits", "cn", "cbits")
             k = bands * rows
             alike = (F.least(F.size("sig"), F.size("csig")) == 0) | (2 * _differing(-(-k // 8), "sig", "csig") <= k)
-            near = later & near & alike & (F.lit(100) * most >= F.lit(percent) * (F.col("n") + F.col("cn") - most))
+            near = later & near & _may_reach(percent, range(6)) & alike & _may_reach(percent, range(BITS // 64))  # cheapest first
         same = reduce(Column.__and__, [F.col(c) == F.col(f"at_{c}") for c in at])
         met = current.join(centres, same & near)
         edges = met.select(F.greatest("rep", "centre").alias("a"), F.least("rep", "centre").alias("b"),

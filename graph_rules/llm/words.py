@@ -100,6 +100,7 @@ def chunks(column: pa.Array | pa.ChunkedArray, size: int = CHUNK_BYTES) -> Itera
         hi = max(lo + 1, int(np.searchsorted(at, at[lo] + size, "right")) - 1)
         yield Chunk(lo, data[at[lo]: at[hi]], at[lo: hi + 1] - at[lo])
         lo = hi
+    pa.default_memory_pool().release_unused()  # idle workers give back what a batch of long texts took
 
 
 def shingle_hashes(words: np.ndarray, width: int) -> np.ndarray:
