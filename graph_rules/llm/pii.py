@@ -41,6 +41,7 @@ _MIXED = rf"(?:\G|(?<!{_TOKEN}))(?=[A-Za-z_+/.:=@-]*+[0-9])(?=[0-9_+/.:=@-]*+[A-
 _DIGITS = r"(?:\G|(?<![A-Za-z0-9_]))[+(]?[0-9]++(?:[().\x20/-]{1,2}[0-9]++)*+[A-Za-z_]*+"
 _SPELT = r"(?:\G|(?<![A-Za-z0-9._%+-]))[A-Za-z0-9._%+-]++\x20?(?:\[at\]|\(at\)|\x20at\x20|at\x20)\x20?[A-Za-z0-9-]++(?:\x20?(?:\[dot\]|\(dot\)|dot\x20)\x20?[A-Za-z0-9-]++)++"
 ROUNDS, MIN_SUPPORT, CONFIDENT = 3, 3, 0.6
+EQUAL = 1e-9  # scores this near the threshold reach it, so that the order of a product decides nothing
 _SPAN = "array<struct<start:bigint,end:bigint,found:string>>"
 
 
@@ -140,7 +141,7 @@ def score_graph(edges: DataFrame, rounds: int = ROUNDS, min_support: int = MIN_S
             best.drop()
         best = new
         risen = links.df.join(best.df.withColumnRenamed("kind", "as"), "pattern").groupBy("value", "as").agg(
-            (1 - F.exp(F.sum(F.log(1.0000001 - F.col("confidence"))))).alias("score")).where(F.col("score") >= confident)
+            F.product(1 - F.col("confidence")).alias("miss")).where(F.col("miss") <= 1 - confident + EQUAL)
         grown = Staged(known.df.select("value", "as").unionByName(risen.select("value", "as")).groupBy("value").agg(F.max("as").alias("as")), "known")
         known.drop()
         known = grown

@@ -482,6 +482,14 @@ def test_pattern_graph_by_brute_force(spark):
         assert got.keys() == want.keys() and {p: c for p, (_, c) in got.items()} == {p: c for p, (_, c) in want.items()}
 
 
+def test_a_value_at_the_threshold_becomes_known(spark):
+    links = [("a", "v1", "phone"), ("a", "v2", "phone"), ("a", "v3", "phone"), ("a", "u", None)]  # 3 of 4 and one unknown more: 0.6
+    links += [("b", "v1", "phone"), ("b", "v2", "phone"), ("b", "u", None)]  # three known only once u is
+    edges = spark.createDataFrame(links, "pattern string, value string, kind string")
+    assert {r["pattern"] for r in rows(pii.score_graph(edges, 1))} == {"a"}
+    assert {r["pattern"] for r in rows(pii.score_graph(edges, 2))} == {"a", "b"}
+
+
 # ---- 10 licences ----
 
 
