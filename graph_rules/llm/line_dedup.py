@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame, functions as F, types as T
 
 from ..plans.staging import Staged
 from .columns import fresh
-from .words import mix
+from .words import give_back, mix
 
 MIN_CHARS, MIN_DOCS = 40, 5
 SLICE_HASHES, FILTER_BYTES, TABLE_BYTES, SALTS, PART = 4_000_000, 64 << 20, 16 << 20, 64, 256
@@ -186,6 +186,7 @@ def drop_repeated_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str =
                     out = [_without(t or "", lambda k, i=i: k in keepers and keepers[k] != i, min_chars) for i, t in zip(ids, texts, strict=True)]
                     columns = [pa.array([o[0] for o in out], pa.string()) if c == text_at else part.column(c) for c in range(part.num_columns)]
                     yield pa.RecordBatch.from_arrays([*columns, pa.array([o[1] for o in out], pa.int64()), pa.array([o[2] for o in out], pa.int64())], names=[*names, "n_lines", "n_dropped"])
+                give_back()
 
         kept = docs.select(*[F.col(f"`{c}`") for c in names])
         done = kept.mapInArrow(rewrite, T.StructType([*(T.StructField(f.name, T.StringType() if f.name == text_col else f.dataType) for f in kept.schema.fields),

@@ -7,13 +7,15 @@ read off a running sum, so the cost is a few array operations a byte and no Pyth
 
 from __future__ import annotations
 
+import ctypes
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 
-CHUNK_BYTES = 1 << 21
+CHUNK_BYTES = 1 << 19  # a chunk takes about a hundred times its bytes while it is counted
+_trim = getattr(ctypes.CDLL(None), "malloc_trim", None)  # glibc only
 _U = np.uint64
 _BASE = 0x9E3779B97F4A7C15 | 1
 _rng = np.random.default_rng(20240607)
@@ -100,7 +102,14 @@ def chunks(column: pa.Array | pa.ChunkedArray, size: int = CHUNK_BYTES) -> Itera
         hi = max(lo + 1, int(np.searchsorted(at, at[lo] + size, "right")) - 1)
         yield Chunk(lo, data[at[lo]: at[hi]], at[lo: hi + 1] - at[lo])
         lo = hi
-    pa.default_memory_pool().release_unused()  # idle workers give back what a batch of long texts took
+    give_back()
+
+
+def give_back() -> None:
+    """Returns to the system what a batch of texts took and freed, so that idle workers hold little beside the executor's heap."""
+    pa.default_memory_pool().release_unused()
+    if _trim is not None:
+        _trim(0)
 
 
 def shingle_hashes(words: np.ndarray, width: int) -> np.ndarray:

@@ -4,6 +4,7 @@ import itertools
 import random
 import re
 import textwrap
+import tracemalloc
 import zlib
 from collections import Counter, defaultdict
 
@@ -46,6 +47,19 @@ def test_word_sets_match_python():
     assert len(np.intersect1d(a, b)) == 2
 
 
+
+def test_counting_takes_little_memory_beside_the_batch():
+    texts = pa.array(["some words of a text and 1 number\n" * 300] * 800)  # 8 MB
+    for c in chunks(pa.array(["x"])):
+        count_texts(c)
+    tracemalloc.start()
+    for c in chunks(texts):
+        count_texts(c)
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert peak < 96 << 20
+
+
 def test_counts_match_python():
     rng = random.Random(3)
     texts = ["", None, "\n\n", "a b c d e a b c d e", "l\nl\n \n l"] + ["".join(rng.choice("ab \n#é") for _ in range(rng.randint(0, 200))) for _ in range(300)]
